@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import functools
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -177,4 +175,4 @@ def scc_grouped(edges: DataFrame, by: list[str]) -> DataFrame:
         return pa.table(columns)
 
     slim = edges.select(*by, "src", "dst")
-    return slim.groupBy(*by).applyInArrow(functools.partial(solve), f"{names}, vertex {kinds['src']}, component {kinds['src']}")
+    return slim.groupBy(*by).applyInArrow(solve, f"{names}, vertex {kinds['src']}, component {kinds['src']}")

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+import zipfile
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -29,3 +32,25 @@ def pinned(df: DataFrame, tag: str = "table") -> DataFrame:
     path = f"{shared_dir(df.sparkSession)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+_shipped: set[str] = set()
+
+
+def ship_package(spark: SparkSession) -> None:
+    """Let Python workers import this package even where their path does not hold it.
+
+    Spark serves a zip of the modules to all executors, once per application. Nothing is done
+    where the environment's PYTHONPATH already leads to the package.
+    """
+    root = Path(__file__).resolve().parent.parent
+    context = spark.sparkContext
+    known = {os.path.realpath(p) for p in os.environ.get("PYTHONPATH", "").split(os.pathsep) if p}
+    if str(root) in known or context.applicationId in _shipped:
+        return
+    target = Path(tempfile.mkdtemp(prefix="graphscc-")) / "graphscc.zip"
+    with zipfile.ZipFile(target, "w") as archive:
+        for module in sorted((root / "graphscc").rglob("*.py")):
+            archive.write(module, module.relative_to(root))
+    context.addPyFile(str(target))
+    _shipped.add(context.applicationId)
