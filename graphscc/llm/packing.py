@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from graphscc.llm.bpe import tokenizer_path
+from graphscc.llm.bpe import SURE, byte_letters, tokenizer_path
 from graphscc.llm.common import globally_ranked, pinned, table
 
 LENGTH = 2048
@@ -31,60 +31,39 @@ WINDOWS = (2048, 1024, 512, 256)  # longest pieces, tried in this order
 WASTE = 0.015  # padding share at which the first window is taken
 CLOSE = 5e-4  # gap to the volume bound at which the program stops
 STEPS = 6000
-CACHE = 120_000
+# Fixed value: how byte-level files with this pre-tokenizer cut a text.
+PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 
 class ByteBpe:
-    """Ids of a byte-level tokenizers file, remembered for each pre-token.
+    """Ids of a byte-level tokenizers file.
 
-    Text is cut as the file's pre-tokenizer cuts it, so words can be encoded one by one; the
-    library encodes those not seen before. Special tokens in a text become their own id.
+    The file's vocabulary is handed to the faster tiktoken encoder, whose ids are the same: the
+    file's merges are in the order of its ids. Texts with letters on which Unicode tables may
+    differ, or with a special token, which becomes its own id, go to the library itself.
     """
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+        import tiktoken
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.library.no_truncation()
         self.library.no_padding()
-        self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
-        self.rare = regex.compile(f"[{chr(0x558)}-{chr(0x10FFFF)}]|<\\|")
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-
-    def learn(self, words: list[str]) -> None:
-        for word, found in zip(words, self.library.encode_batch(words, add_special_tokens=False)):
-            if len(self.young) >= CACHE:
-                self.old, self.young = self.young, {}
-            self.young[word] = np.array(found.ids, dtype="<u4").tobytes()
+        values = {letter: b for b, letter in enumerate(byte_letters())}
+        plain = self.library.get_vocab(with_added_tokens=False)
+        ranks = {bytes(map(values.__getitem__, token)): i for token, i in plain.items()}
+        self.fast = tiktoken.Encoding("file", pat_str=PIECES, mergeable_ranks=ranks, special_tokens={})
+        self.rare = regex.compile(f"[{chr(SURE)}-{chr(0x10FFFF)}]|<\\|")
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
         if self.rare.search(text):
             ids = self.library.encode(text, add_special_tokens=False).ids
-            return np.array(ids, dtype="<u4").tobytes()
-        words = self.words.findall(text)
-        if len(words) > CACHE // 2:  # a very long text must not push its own words out
-            return b"".join([self.some(words[i : i + CACHE // 2]) for i in range(0, len(words), CACHE // 2)])
-        return self.some(words)
-
-    def some(self, words: list[str]) -> bytes:
-        found = list(map(self.young.get, words))
-        if None in found:
-            missing = {w for w, f in zip(words, found) if f is None}
-            fresh = []
-            held = {}
-            for word in missing:
-                if (hit := self.old.get(word)) is not None:
-                    held[word] = hit
-                else:
-                    fresh.append(word)
-            self.young.update(held)
-            self.learn(fresh)
-            either = self.young, self.old
-            found = [f if f is not None else either[0].get(w) or either[1][w] for w, f in zip(words, found)]
-        return b"".join(found)
+        else:
+            ids = self.fast.encode_ordinary(text)
+        return np.array(ids, dtype="<u4").tobytes()
 
 
 @lru_cache(maxsize=2)
