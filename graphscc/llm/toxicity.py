@@ -112,20 +112,41 @@ def score(text: str | None, dense: np.ndarray, bias: float) -> float:
 
 
 def fit(docs: DataFrame, labels: DataFrame, rows: int = LABELLED) -> Sparse:
-    """Train on at most `rows` labelled rows, a uniform sample by hash, none of them held out."""
+    """Train on at most `rows` labelled rows, a uniform sample by hash, none of them held out.
+
+    Features are made where the texts are; one task gathers the bounded sample, sorts it, so
+    that a repeated task trains alike, and returns the compact weights only.
+    """
     marked = labels.where(F.col("toxic").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", "toxic")
     chosen = bounded_sample(marked, "doc_id", rows)  # bounded, so it may be broadcast
-    texts = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("text", "toxic")
+    texts = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
+    texts = texts.select(F.xxhash64("doc_id").alias("mark"), "toxic", "text")
 
     def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [np.unique(slots(word_codes(t.as_py()))).astype(np.int32) for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32())), batch.column(1).cast(pa.int32())], ["row", "toxic"])
+            found = [np.unique(slots(word_codes(t.as_py()))).astype(np.int32) for t in batch.column(2)]
+            columns = [batch.column(0), batch.column(1).cast(pa.int32()), pa.array(found, pa.list_(pa.int32()))]
+            yield pa.RecordBatch.from_arrays(columns, ["mark", "toxic", "row"])
 
-    got = texts.mapInArrow(describe, "row array<int>, toxic int").toPandas()
+    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[int, int, np.ndarray]] = []
+        for batch in batches:
+            values, cuts = batch.column(2).flatten().to_numpy(), batch.column(2).offsets.to_numpy()
+            cuts = cuts - cuts[0]
+            found = [values[i:j].copy() for i, j in zip(cuts, cuts[1:])]
+            held += zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), found)
+        held.sort(key=lambda r: (r[0], r[1], len(r[2])))
+        if held:
+            model = ftrl([r[2] for r in held], np.array([r[1] for r in held], dtype=float))
+            index, weight = np.append(model.index, -1), np.append(model.weight, model.bias)
+            yield pa.RecordBatch.from_arrays([pa.array(index), pa.array(weight)], ["index", "weight"])
+
+    forms = texts.mapInArrow(describe, "mark long, toxic int, row array<int>")
+    got = forms.repartition(1).mapInArrow(learn, "index long, weight double").toPandas()
     if not len(got):
         return Sparse(np.zeros(0, np.int64), np.zeros(0), 0.0)
-    return ftrl([np.asarray(x, dtype=np.int64) for x in got["row"]], got["toxic"].to_numpy(dtype=float))
+    bias = got["index"] < 0
+    return Sparse(got["index"][~bias].to_numpy(), got["weight"][~bias].to_numpy(), float(got["weight"][bias].iloc[0]))
 
 
 def scored(docs: DataFrame, model: Sparse, key: str = "doc_id", text: str = "text") -> DataFrame:
