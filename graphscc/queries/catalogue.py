@@ -337,10 +337,10 @@ def values(rows: list[tuple]) -> str:
     return "(VALUES " + ", ".join(f"('{g}', {a}::DOUBLE, {b}::DOUBLE, {c}::DOUBLE)" for g, a, b, c in rows) + ") t(graph, low_link, other, partial)"
 
 
-_RATIOS = (F.round(F.col("low_link") / F.col("partial"), 6).alias("over_low_link"), F.round(F.col("other") / F.col("partial"), 6).alias("over_other"))
+_RATIOS = ("round(low_link / partial, 6) AS over_low_link", "round(other / partial, 6) AS over_other")
 _RATIO_SQL = "round(low_link / partial, 6) AS over_low_link, round(other / partial, 6) AS over_other"
 for _mode, _rows in (("on_the_fly", measures.PUBLISHED_ON_THE_FLY), ("offline", measures.PUBLISHED_OFFLINE)):
-    add(f"speedup_published_{_mode}", lambda s, d, r=_rows: published(s, r).select("graph", *_RATIOS), f"SELECT graph, {_RATIO_SQL} FROM {values(_rows)}")
+    add(f"speedup_published_{_mode}", lambda s, d, r=_rows: published(s, r).selectExpr("graph", *_RATIOS), f"SELECT graph, {_RATIO_SQL} FROM {values(_rows)}")
     add(f"geomean_published_{_mode}", lambda s, d, r=_rows: published(s, r).withColumns({"a": F.col("low_link") / F.col("partial"), "b": F.col("other") / F.col("partial")}).agg(
         F.round(measures.geometric_mean("a"), 6).alias("over_low_link"), F.round(measures.geometric_mean("b"), 6).alias("over_other")),
         f"SELECT round(exp(avg(ln(low_link / partial))), 6) AS over_low_link, round(exp(avg(ln(other / partial))), 6) AS over_other FROM {values(_rows)}")
