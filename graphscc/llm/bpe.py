@@ -19,7 +19,7 @@ from graphscc.llm.common import table
 
 NONE = 1 << 60  # rank of a pair that does not merge
 SURE = 0x558  # below it, both libraries' Unicode tables agree on letters and digits (tested)
-CACHE = 150_000  # words a worker remembers, twice
+CACHE = 400_000  # words a worker remembers, twice
 
 
 def byte_letters() -> list[str]:
@@ -126,13 +126,13 @@ class WordBpe:
             self.young[word] = hit
         return hit
 
-    def spans(self, text: str) -> Iterator[tuple[bytes, str, int]]:
-        """Encoded pieces of a text, in order."""
-        get, slow = self.young.get, self.word
+    def pieces(self, text: str) -> list[tuple[bytes, str, int]]:
+        """Encoded words of a text, in order."""
+        out: list[tuple[bytes, str, int]] = []
         for part in self.cut.split(text) if self.cut and "<|" in text else (text,):
             if part in self.special:
                 i = self.special[part]
-                yield array("I", [i]).tobytes(), part, 1
+                out.append((array("I", [i]).tobytes(), part, 1))
                 continue
             # words never hold white space, so only case and composition of the text matter
             if part.isascii():
@@ -143,16 +143,17 @@ class WordBpe:
                 words = [bytes(map(self.values.__getitem__, w)).decode("utf-8") for w, _ in cut]
             else:
                 words = self.words.findall(lower_each(unicodedata.normalize("NFC", part)))
-            for word in words:
-                hit = get(word)
-                if hit is None:
-                    hit = slow(word)
-                    get = self.young.get
-                yield hit
+            found = list(map(self.young.get, words))
+            if None in found:
+                for at, hit in enumerate(found):
+                    if hit is None:
+                        found[at] = self.word(words[at])
+            out += found
+        return out
 
     def encode(self, text: str | None) -> list[int]:
         joined = array("I")
-        joined.frombytes(b"".join(ids for ids, _, _ in self.spans(text or "")))
+        joined.frombytes(b"".join([ids for ids, _, _ in self.pieces(text or "")]))
         return joined.tolist()
 
     def decode(self, ids: list[int]) -> str:
@@ -183,7 +184,7 @@ def encode_digests(docs: DataFrame, path: str, key: str = "doc_id", text: str =
         for batch in batches:
             counts, ids_sha, text_sha = [], [], []
             for value in batch.column(1):
-                found = list(bpe.spans(value.as_py() or ""))
+                found = bpe.pieces(value.as_py() or "")
                 counts.append(sum([n for _, _, n in found]))
                 ids_sha.append(hashlib.sha256(b"".join([b for b, _, _ in found])).hexdigest())
                 text_sha.append(hashlib.sha256(" ".join([t for _, t, _ in found]).encode("utf-8")).hexdigest())

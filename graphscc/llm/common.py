@@ -1,13 +1,14 @@
-"""Helpers that several training-data operators share: shared folder, pinned tables, ranks, samples."""
+"""Helpers that several training-data operators share: tables, ranks, samples."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphscc.session import pinned, shared_dir
+
+__all__ = ["bounded_sample", "globally_ranked", "held_out", "pinned", "shared_dir", "table"]
+
 ROW_BITS = 33  # monotonically_increasing_id keeps the row inside a partition in its low 33 bits
 
 
@@ -16,29 +17,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: the session's checkpoint folder.
-
-    Only where no spark.checkpoint.dir is set, as in local tests, a temporary one is made.
-    """
-    context = spark.sparkContext
-    if not context.getCheckpointDir():
-        named = context.getConf().get("spark.checkpoint.dir")
-        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="graphscc-"))
-    return context.getCheckpointDir()
-
-
-def pinned(df: DataFrame, tag: str = "table") -> DataFrame:
-    """Write `df` to the shared folder and read it again.
-
-    This cuts the lineage: a lost executor costs a re-read, not a recomputation, and what
-    several later jobs need is computed once. The reread columns are pruned like any Parquet.
-    """
-    path = f"{shared_dir(df.sparkSession)}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def globally_ranked(df: DataFrame, order: list[str], rank: str) -> DataFrame:
     """Add `rank`: the gapless position from 0 in the total order of the columns `order`.
 
