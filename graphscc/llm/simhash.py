@@ -3,9 +3,8 @@
 Fingerprints within `budget` differing bits are linked. Any such pair agrees on at least `spare`
 of budget + spare bit blocks, so every choice of `spare` blocks gives one deal of all different
 fingerprints into buckets, and no pair is lost. Inside a bucket a binary trie is joined with
-itself. Buckets over `limit` fingerprints are dealt again by the bits not yet used. Only
-fingerprints travel, never texts, and a bucket returns a spanning star per linked set, never
-all its pairs.
+itself. Buckets over `limit` fingerprints are worked on in pairs of parts. Only fingerprints
+travel, never texts, and a bucket returns a spanning star per linked set, never all its pairs.
 """
 
 from __future__ import annotations
@@ -24,7 +23,7 @@ from graphscc.operators.undirected import star_components
 
 SEED = 42
 BITS = 64
-BUCKET = 50_000  # fingerprints that one bucket may hold before it is dealt again
+BUCKET = 50_000  # fingerprints that one bucket may hold before it is cut into parts
 TARGET = 512  # mean bucket size that the number of matching blocks aims at
 FRONTIER = 1 << 18  # node pairs that are expanded at once
 ALL = (1 << BITS) - 1
@@ -205,23 +204,24 @@ def dealt(rows: DataFrame, budget: int, spare: int) -> DataFrame:
 
 
 def linked(fps: DataFrame, budget: int, limit: int = BUCKET, spare: int | None = None) -> DataFrame:
-    """Edges (a, b) that connect exactly the different fingerprints within `budget` bits, transitively."""
+    """Edges (a, b) that connect exactly the different fingerprints within `budget` bits, transitively.
+
+    A bucket of more than `limit` fingerprints is cut into parts by hash, and every pair of
+    parts is a bucket of its own, so no task holds more than about `limit` and no link is lost.
+    """
     if spare is None:
         spare = spare_blocks(fps.count(), budget)
     rows = dealt(fps.select(F.lit(0).cast("long").alias("mask"), "fp"), budget, spare)
-    edges = None
-    while True:
-        sizes = rows.groupBy("mask", "bucket").agg(F.count(F.lit(1)).alias("_n"))
-        large = pinned(sizes.where(F.col("_n") > limit).drop("_n"), "large")
-        again = bool(large.take(1))
-        small = rows.join(large, ["mask", "bucket"], "left_anti") if again else rows
-        sorted_rows = small.repartition("mask", "bucket").sortWithinPartitions("mask", "bucket", "fp")
-        found = sorted_rows.mapInArrow(lambda it: bucket_stars(it, budget, 4 * limit), "a long, b long")
-        edges = found if edges is None else edges.unionByName(found)
-        if not again:
-            return edges
-        hot = rows.join(large, ["mask", "bucket"], "left_semi")
-        rows = dealt(pinned(hot.select("mask", "fp"), "hot"), budget, 1)
+    sizes = rows.groupBy("mask", "bucket").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") > limit)
+    large = pinned(sizes.select("mask", "bucket", F.ceil(F.col("_n") * 2 / limit).alias("_parts")), "large")
+    if large.take(1):
+        known = rows.join(large, ["mask", "bucket"], "left").withColumn("_parts", F.coalesce("_parts", F.lit(1).cast("long")))
+        own = F.pmod(F.xxhash64("fp"), F.col("_parts"))
+        known = known.withColumn("_own", own).withColumn("_other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("_parts") - 1)))
+        pair = F.xxhash64("bucket", F.least("_own", "_other"), F.greatest("_own", "_other"))  # a collision only joins two buckets
+        rows = known.select("mask", F.when(F.col("_parts") > 1, pair).otherwise(F.col("bucket")).alias("bucket"), "fp")
+    laid = rows.repartition("mask", "bucket").sortWithinPartitions("mask", "bucket", "fp")
+    return laid.mapInArrow(lambda batches: bucket_stars(batches, budget, 4 * limit), "a long, b long")
 
 
 def near_groups(
