@@ -135,7 +135,7 @@ def class_prior(pos: np.ndarray, unl: np.ndarray) -> float:
     return float(np.clip((above_u / np.maximum(above_p, 1e-9)).min(), 0.02, 0.98))
 
 
-def train(pos: np.ndarray, unl: np.ndarray, steps: int = 500, rate: float = 0.02, decay: float = 3e-4) -> PuModel:
+def train(pos: np.ndarray, unl: np.ndarray, steps: int = 500, rate: float = 0.02, decay: float = 3e-3) -> PuModel:
     """Minimise prior * R+(pos) + max(0, R-(unl) - prior * R-(pos)) with the sigmoid loss.
 
     Where the estimated negative risk falls below zero, the step goes the other way on that
