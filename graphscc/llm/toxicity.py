@@ -17,8 +17,8 @@ from graphscc.llm.common import bounded_sample, held_out, table
 
 LABELLED = 10_000  # labelled rows that training reads, at most
 SPACE = 1 << 20  # hashed features
-ALPHA, BETA, L1, L2 = 0.5, 1.0, 3.0, 1.0
-PASSES = 5
+ALPHA, BETA, L1, L2 = 1.5, 1.0, 5.0, 1.0
+PASSES = 8
 STEM = 4
 WORDS = re.compile(r"\w+")
 CACHE = 300_000
