@@ -259,6 +259,32 @@ add("as_of_edges", as_of_edges, """
     SELECT p.event_id AS src, max_by(v.event_id, (v.ts, v.event_id)) AS dst FROM events p JOIN events v
     ON v.user_id = p.user_id AND v.event_type = 'view' AND v.ts < p.ts WHERE p.event_type = 'purchase' GROUP BY 1""")
 
+
+
+def interval_edges(spark: SparkSession, d: str, days: int = 30) -> DataFrame:
+    """Edge from a customer to each part shipped in the `days` days from one of its orders' date on.
+
+    Days are dealt to buckets as wide as the interval, so an order meets two buckets only.
+    """
+    day = lambda c: F.datediff(F.col(c).cast("date"), F.lit("1990-01-01").cast("date"))
+    orders = table(spark, d, "orders").select("o_custkey", F.col("o_orderkey").alias("key"), day("o_orderdate").alias("from"))
+    first = F.floor(F.col("from") / days)
+    orders = orders.withColumn("bucket", F.explode(F.array(first, first + 1)))
+    items = table(spark, d, "lineitem").select(F.col("l_orderkey").alias("key"), "l_partkey", day("l_shipdate").alias("at"))
+    items = items.withColumn("bucket", F.floor(F.col("at") / days))
+    inside = (F.col("at") >= F.col("from")) & (F.col("at") < F.col("from") + days)
+    found = orders.join(items, ["key", "bucket"]).where(inside)
+    return found.select(F.col("o_custkey").alias("src"), F.col("l_partkey").alias("dst")).distinct()
+
+
+add("interval_edges", interval_edges, """
+    SELECT DISTINCT o_custkey AS src, l_partkey AS dst FROM orders JOIN lineitem ON l_orderkey = o_orderkey
+    WHERE l_shipdate::DATE - o_orderdate::DATE BETWEEN 0 AND 29""")
+add("vertex_count_approx", lambda s, d: BUILDERS["basket"](s, d).select(F.explode(F.array("src", "dst")).alias("id")).agg(
+    F.approx_count_distinct("id", 0.01).alias("about"), F.count_distinct("id").alias("exact")))
+add("edge_union_and_difference", lambda s, d: (g := graph_of("trade_sparse")(s, d)) and g.edges.union(g.reverse().edges).distinct().exceptAll(g.edges), f"""
+    WITH e AS ({_E}) SELECT dst AS src, src AS dst FROM e EXCEPT SELECT src, dst FROM e""")
+
 # Synthetic graphs against their closed forms.
 
 
@@ -402,6 +428,47 @@ def agreement(spark: SparkSession, d: str) -> DataFrame:
     return out.agg(F.sum(F.col("alone") + F.col("split")).alias("mismatches"), F.count(F.lit(1)).alias("methods"))
 
 
+
+
+def node_records(spark: SparkSession, d: str) -> DataFrame:
+    """Records of the shared structure after a search by eight workers, one row per vertex."""
+    edges = BUILDERS["nation_trade"](spark, d)
+
+    def run(group):
+        import pandas as pd
+
+        from graphscc.kernels.shared_sim import Simulation
+
+        post: dict[int, list[int]] = {}
+        for a, b in zip(group["src"].tolist(), group["dst"].tolist()):
+            post.setdefault(a, []).append(b)
+            post.setdefault(b, [])
+        simulation = Simulation(post.__getitem__, sorted(post), 8, 5)
+        simulation.run()
+        rows = [{"vertex": simulation.vertex[r["node"]], "root": simulation.vertex[simulation.uf.root(r["node"])], **r} for r in simulation.uf.dump()]
+        return pd.DataFrame(rows)[["vertex", "root", "workers", "uf_status", "list_status"]]
+
+    schema = "vertex int, root int, workers array<int>, uf_status string, list_status string"
+    return edges.withColumn("graph", F.lit("nation_trade")).groupBy("graph").applyInPandas(run, schema)
+
+
+def worker_sets(spark: SparkSession, d: str) -> DataFrame:
+    """Workers that met each component, as a set of bits joined over its vertices."""
+    bits = F.aggregate("workers", F.lit(0).cast("long"), lambda a, w: a.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), w)))
+    return node_records(spark, d).select("root", bits.alias("bits")).groupBy("root").agg(
+        F.bit_or("bits").alias("workers"), F.count(F.lit(1)).alias("vertices"))
+
+
+def scalability(spark: SparkSession, d: str) -> DataFrame:
+    """Self-speed-up of simulated searches in time steps: all steps shared evenly among the workers."""
+    runs = simulated(spark, d, ("trade_sparse", "event_state"), (1, 2, 4, 8, 16, 32, 64))
+    runs = runs.select("graph", F.lit("shared_sim").alias("method"), "workers", (F.col("steps") / F.col("workers")).alias("seconds"))
+    return measures.self_speedup(runs, "shared_sim", ["graph"])
+
+
+add("node_records", node_records)
+add("worker_sets", worker_sets)
+add("scalability", scalability)
 add("method_agreement", agreement, "SELECT 0 AS mismatches, 6 AS methods")
 
 

@@ -191,7 +191,7 @@ def bigram(spark, d: str) -> DataFrame:
 
 def doc_bigram(spark, d: str) -> DataFrame:
     good = table(spark, d, "labels").where("quality = 1").select("doc_id")
-    docs = table(spark, d, "documents").where("n_chars <= 2000").join(good, "doc_id", "left_semi")
+    docs = table(spark, d, "documents").join(good, "doc_id", "left_semi")
     return listed(docs, "doc_id", tokens())
 
 
@@ -281,7 +281,7 @@ BUILDER_SQL: dict[str, str] = {
     "turns": succession_sql("conversations", "conv_id || ':' || turn", "conv_id", "turn, conv_id || ':' || turn"),
     "nav": listed_sql("pages", "regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)"),
     "bigram": listed_sql("benchmark", TOKENS_SQL),
-    "doc_bigram": listed_sql("(SELECT * FROM documents WHERE n_chars <= 2000 AND doc_id IN (SELECT doc_id FROM labels WHERE quality = 1))", TOKENS_SQL),
+    "doc_bigram": listed_sql("(SELECT * FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1))", TOKENS_SQL),
     "ring_of_parts": (
         "SELECT p_partkey AS src, (p_partkey + 1) % (SELECT count(*) FROM part) AS dst FROM part UNION "
         + same_part_sql("s.p_brand = t.p_brand AND s.p_type = t.p_type")
