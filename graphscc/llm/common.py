@@ -52,13 +52,17 @@ def held_out(doc_id: Column) -> Column:
 
 
 def bounded_sample(df: DataFrame, key: str, rows: int, salt: int = 7) -> DataFrame:
-    """Rows of `df` with the `rows` smallest hashes of `key`: a uniform sample of bounded size.
+    """At most `rows` rows of `df`: those with the smallest hashes of `key`, one row for each key.
 
-    Only hashes travel to find the threshold; the sample itself is a filter on the scan.
-    Rows without a key are left out of a sample.
+    A first cut by the share that is needed keeps all but a few times `rows` hashes from
+    travelling; the sample itself is a filter on the scan. Rows without a key are left out.
     """
     mark = F.xxhash64(F.lit(salt), F.col(key))
     keyed = df.where(F.col(key).isNotNull())
-    least = keyed.select(mark.alias("m")).distinct().orderBy("m").limit(rows)
+    there = keyed.count()
+    marks = keyed.select(mark.alias("m"))
+    if there > 8 * rows:
+        marks = marks.where(F.col("m") <= F.lit(int(-(2**63) + 2**64 * (4 * rows / there))))
+    least = marks.distinct().orderBy("m").limit(rows)
     top = least.agg(F.max("m")).first()[0]
-    return keyed.where(mark <= F.lit(top if top is not None else -(2**63)))
+    return keyed.where(mark <= F.lit(top if top is not None else -(2**63))).dropDuplicates([key])

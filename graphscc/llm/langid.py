@@ -298,7 +298,7 @@ def predicted(docs: DataFrame, model: Crf, key: str = "doc_id", text: str = "tex
     return docs.select(F.col(key), F.col(text).alias("_text")).mapInArrow(run, schema)
 
 
-def keep_language(docs: DataFrame, model: Crf, least: float = 0.5) -> DataFrame:
+def keep_language(docs: DataFrame, model: Crf, least: float = 0.35) -> DataFrame:
     """Rows of `docs`, all columns, whose language is known with at least `least` of the letters."""
     held = docs.sparkSession.sparkContext.broadcast(pickle.dumps(model))
     schema, at = docs.schema, docs.columns.index("text")

@@ -174,7 +174,7 @@ def fit(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabell
     read. Labels of 0 are not used at all: their rows are unlabelled text like any other.
     """
     marked = labels.where((F.col("quality") == 1) & ~held_out(F.col("doc_id"))).select("doc_id")
-    chosen = bounded_sample(marked, "doc_id", positives).distinct()  # bounded, so it may be broadcast
+    chosen = bounded_sample(marked, "doc_id", positives)  # bounded, so it may be broadcast
     slim = docs.select("doc_id", F.col("text").cast("binary").alias("text"))
     forms = "row array<double>"
 
@@ -187,7 +187,7 @@ def fit(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabell
         found = [np.asarray(x) for x in rows.select("text").mapInArrow(describe, forms).toPandas()["row"]]
         return np.stack(found) if found else np.zeros((0, WIDTH))
 
-    pos = gathered(slim.join(F.broadcast(chosen), "doc_id"))
+    pos = gathered(slim.join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]))
     unl = gathered(bounded_sample(slim.where(~held_out(F.col("doc_id"))), "doc_id", unlabelled, salt=8))
     return train(pos, unl)
 

@@ -120,7 +120,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = LABELLED) -> Sparse:
     marked = labels.where(F.col("toxic").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", "toxic")
     chosen = bounded_sample(marked, "doc_id", rows)  # bounded, so it may be broadcast
     texts = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    texts = texts.select(F.xxhash64("doc_id").alias("mark"), "toxic", "text")
+    texts = texts.dropDuplicates(["doc_id"]).select(F.xxhash64("doc_id").alias("mark"), "toxic", "text")
 
     def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
