@@ -37,8 +37,10 @@ def shared_partial(edges: DataFrame, cfg: SccConfig, closure: bool = True) -> tu
         weights = pinned(phases.weighed(weights, stars), "weights")
         return pinned(phases.contract(now, stars), "live") if keep is None else keep
 
+    live = edges.count()
     for turn in range(cfg.max_rounds):
-        edges, live = phases.retire(edges, cfg.trim_steps, cfg.trim_sources)
+        if live > cfg.finish_edges:
+            edges, live = phases.retire(edges, cfg.trim_steps, cfg.trim_sources)
         record = {"round": turn, "edges": live, "merged": 0, "waves": 0}
         rounds.append(record)
         if live == 0:
