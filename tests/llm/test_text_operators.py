@@ -1,6 +1,7 @@
 """Near and exact duplicates, tokenizing, packing: against brute force on small tables."""
 
 import hashlib
+import importlib
 import random
 import re
 import zlib
@@ -11,7 +12,7 @@ import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from graphscc.llm import bpe, exact, packing, simhash
+from graphscc.llm import bpe, exact, jaccard, packing, simhash
 
 SCHEMA = "doc_id long, text string, lang string, _digest string, score double"
 
@@ -77,6 +78,46 @@ def test_simhash_keeps_all_columns_and_one_of_each(spark):
     assert [r["component_id"] for r in repeated] == [5, 5]
 
 
+def plain_shingles(text, width=5):
+    words = (text or "").lower().split()
+    return {tuple(words[i : i + width]) for i in range(max(1, len(words) - width + 1))} if words else set()
+
+
+@pytest.mark.parametrize("few", [jaccard.FEW, 0])
+def test_near_stage_equals_brute_force_in_each_band(spark, monkeypatch, few):
+    pipeline = importlib.import_module("corpus_pipeline")
+    monkeypatch.setattr(jaccard, "FEW", few)  # 0: rounds of stars until a round stalls
+    rng = random.Random(7)
+    texts = [None, "", "one", "ONE", "a b c", "c b a", "a b c d e f"]
+    for n in range(60):
+        base = [f"w{rng.randrange(5000)}" for _ in range(rng.randrange(40, 200))]
+        texts.append(" ".join(base))
+        for _ in range(20 if n == 0 else 1):
+            edited = list(base)
+            for i in rng.sample(range(len(base)), rng.randrange(1, 2 + len(base) // 40)):
+                edited[i] = "X" + str(rng.randrange(5000))
+            texts.append(" ".join(edited))
+    sets = [plain_shingles(t) for t in texts]
+    root = list(range(len(texts)))
+    bands = {}
+    for i in range(len(texts)):
+        for j in range(i):
+            whole = len(sets[i] | sets[j])
+            alike = len(sets[i] & sets[j]) / whole if whole else 1.0
+            if alike >= 0.8:
+                bands.setdefault(min(int(alike * 20 + 1e-9), 19), []).append((i, j))
+                a, b = root[i], root[j]
+                root = [min(a, b) if r in (a, b) else r for r in root]
+    assert {16, 17, 18} <= set(bands)
+    got = {r["doc_id"]: r["component_id"] for r in jaccard.near_sets(docs_of(spark, texts)).collect()}
+    for band, pairs in bands.items():
+        assert all(got[i] == got[j] for i, j in pairs), band / 20
+    assert [got[i] for i in range(len(texts))] == root
+    if few:
+        kept = pipeline.drop_near_copies(spark, docs_of(spark, texts), "")
+        assert sorted(r["doc_id"] for r in kept.collect()) == sorted(set(root))
+
+
 @settings(max_examples=40, deadline=None)
 @given(st.integers(0, 10**6), st.sampled_from([1, 3, 4, 6]))
 def test_trie_join_equals_all_pairs(seed, budget):
