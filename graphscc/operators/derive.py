@@ -89,10 +89,24 @@ def top_sccs(components: DataFrame, k: int = 5) -> DataFrame:
 
 
 def component_members(components: DataFrame, most: int = 1000) -> DataFrame:
-    """(component, members) of components of 2 to `most` vertices; larger ones stay rows."""
-    small = scc_sizes(components).where(f"size between 2 and {most}").select("component")
-    inside = components.join(small, "component", "left_semi")
-    return inside.groupBy("component").agg(F.sort_array(F.collect_list("vertex")).alias("members"))
+    """(component, members) of components of two vertices or more, in rows of at most `most` members.
+
+    A component of up to `most` vertices is one row. A larger one is a row for each run of `most`
+    members in sorted order; runs are cut by rank after a range exchange, so no task holds it.
+    """
+    sizes = pinned(scc_sizes(components).where("size > 1"), "sizes")
+    inside = components.join(sizes.where(F.col("size") <= most).select("component"), "component", "left_semi")
+    inside = inside.select("component", F.lit(0).cast("long").alias("run"), "vertex")
+    large = components.join(sizes.where(F.col("size") > most).select("component"), "component", "left_semi")
+    laid = large.select("component", "vertex").repartitionByRange("component", "vertex").sortWithinPartitions("component", "vertex")
+    laid = pinned(laid.withColumn("at", F.monotonically_increasing_id()).withColumn("part", F.shiftright("at", 33)), "laid")
+    parts = laid.groupBy("component", "part").agg(F.min("at").alias("first"), F.count(F.lit(1)).alias("n"))
+    before = Window.partitionBy("component").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each partition
+    parts = parts.select("component", "part", "first", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))
+    rank = F.col("before") + F.col("at") - F.col("first")
+    runs = laid.join(parts, ["component", "part"]).select("component", F.floor(rank / most).alias("run"), "vertex")
+    members = inside.unionByName(runs).groupBy("component", "run").agg(F.sort_array(F.collect_list("vertex")).alias("members"))
+    return members.select("component", "members")
 
 
 def labelled_edges(graph: Graph, components: DataFrame) -> DataFrame:

@@ -1,6 +1,7 @@
 """Exploration, sources, streams, measures, and the catalogue against DuckDB."""
 
 import glob
+import random
 import math
 
 import duckdb
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 import __spark_entry__
 from graphscc.functions import measures
 from graphscc.model import Graph, ImplicitGraph
+from graphscc.operators import derive
 from graphscc.operators.explore import explore, find_cycle
 from graphscc.operators.successors import ExprSuccessors, FunctionSuccessors, PredicateSuccessors, RangeSuccessors, TableSuccessors
 from graphscc.plans.scc import scc
@@ -122,6 +124,17 @@ def test_incremental_stream_equals_batch(spark, tmp_path):
         assert sorted(map(tuple, state.labels().collect())) == sorted(map(tuple, scc(so_far, "low_link").components.collect()))
 
 
+@pytest.mark.parametrize("partitions", [1, 7])
+def test_members_of_large_components_come_in_runs(spark, partitions):
+    sizes = {0: 1, 1: 2, 10: 10, 100: 11, 1000: 95}
+    rows = [(c + i, c) for c, n in sizes.items() for i in range(n)]
+    random.Random(2).shuffle(rows)
+    table = spark.createDataFrame(rows, "vertex long, component long").repartition(partitions)
+    got = [(r["component"], r["members"]) for r in derive.component_members(table, 10).collect()]
+    want = [(c, list(range(c + at, c + min(n, at + 10)))) for c, n in sizes.items() if n > 1 for at in range(0, n, 10)]
+    assert sorted(got) == want
+
+
 FAST = [
     "edges_basket_sparse", "edges_user_hop", "edges_event_state", "edges_trade_sparse", "edges_cust_part", "edges_lineage", "edges_knn3",
     "edges_dialogue", "edges_nav", "edges_bigram", "edges_ring_of_parts", "scc_shared_basket_sparse", "scc_shared_trade_sparse",
