@@ -18,10 +18,10 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphscc.llm.common import bounded_sample, held_out, table
+from graphscc.llm.common import bounded_sample, held_out, pinned, table
 
 TRAINED = 3000  # documents that training reads, at most
-TAKEN = 300  # words of a training document, at most
+LEARNT = 900_000  # words after which training takes no further document
 SPACE = 1 << 16  # hashed n-grams
 LEXICON = 1 << 14  # hashed words
 ORDERS = (1, 2, 3, 4)
@@ -233,18 +233,31 @@ def train(texts: list[list[str]], langs: list[str], epochs: int = 4, rate: float
     return crf
 
 
-def fit(docs: DataFrame, rows: int = TRAINED, key: str = "doc_id") -> Crf:
-    """Train on at most `rows` documents with a language, none held out, and TAKEN words of each."""
+def fit(docs: DataFrame, rows: int = TRAINED, key: str = "doc_id", most: int = LEARNT) -> Crf:
+    """Train on all words of at most `rows` documents with a language, none held out.
+
+    Documents are taken in the order of a hash of their key until they have `most` words; the
+    one that passes this number is still taken whole.
+    """
     known = docs.where(F.col("lang").isNotNull() & ~held_out(F.col(key))).select(key, "text", "lang")
-    chosen = bounded_sample(known, key, rows).select("text", "lang")
+    chosen = bounded_sample(known, key, rows).select(F.xxhash64(F.lit(7), F.col(key)).alias("mark"), "text", "lang")
 
-    def shorten(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            words = [words_of(t.as_py())[:TAKEN] for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array(words, pa.list_(pa.string())), batch.column(1)], ["words", "lang"])
-
-    got = chosen.mapInArrow(shorten, "words array<string>, lang string").toPandas()
-    return train([list(w) for w in got["words"]], list(got["lang"]))
+            words = [words_of(t.as_py()) for t in batch.column(1)]
+            columns = [batch.column(0), pa.array(map(len, words), pa.int64()), pa.array(map(" ".join, words), pa.string()), batch.column(2)]
+            yield pa.RecordBatch.from_arrays(columns, ["mark", "n", "words", "lang"])
+
+    told = pinned(chosen.mapInArrow(split, "mark long, n long, words string, lang string"), "told")
+    last, total = None, 0
+    for row in told.select("mark", "n").orderBy("mark").collect():  # at most `rows`
+        if total >= most:
+            break
+        last, total = row["mark"], total + row["n"]
+    if last is None:
+        return train([], [])
+    got = told.where(F.col("mark") <= last).orderBy("mark").select("words", "lang").toPandas()
+    return train([w.split() for w in got["words"]], list(got["lang"]))
 
 
 def document_scores(crf: Crf, texts: list[str | None]) -> list[tuple[str, float]]:

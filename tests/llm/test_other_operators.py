@@ -190,6 +190,19 @@ def test_forward_backward_against_enumeration():
         assert np.allclose(got[a:b], want, atol=1e-9)
 
 
+def test_language_trains_on_whole_documents(spark, monkeypatch):
+    read = []
+    monkeypatch.setattr(langid, "train", lambda texts, langs: read.append((texts, langs)))
+    texts = ["word " * 400 + f"tail{chr(97 + i)}" for i in range(20)]
+    docs = spark.createDataFrame([(i, t, "en", 0.5) for i, t in enumerate(texts)], LINES)
+    langid.fit(docs)
+    langid.fit(docs, most=1000)
+    seen = [i for i in range(20) if not out_of_sight(i)]
+    assert all(len(w) == 401 for w in read[0][0])
+    assert sorted(w[-1] for w in read[0][0]) == sorted(f"tail{chr(97 + i)}" for i in seen)
+    assert [len(w) for w in read[1][0]] == [401] * 3
+
+
 def test_code_switched_text_is_told_apart():
     english, german = "the house is near the old river and they were walking home", "das haus ist nahe dem alten fluss und sie waren zu fuss unterwegs"
     rng = random.Random(1)
