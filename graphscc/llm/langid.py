@@ -106,9 +106,14 @@ class Crf:
         return self.rows[np.fromiter(map(self.seen.__getitem__, words), dtype=np.int64, count=len(words))]
 
 
-def posteriors(scores: np.ndarray, heads: np.ndarray, moves: np.ndarray, first: np.ndarray) -> np.ndarray:
+def posteriors(
+    scores: np.ndarray, heads: np.ndarray, moves: np.ndarray, first: np.ndarray, pairs: bool = False
+) -> np.ndarray | tuple[np.ndarray, np.ndarray]:
     """Label probabilities of all words of many chains by scaled forward-backward.
 
+    With `pairs` also those of each word's label together with that of the word before it, as
+    (words, label before, label); they are zero where a chain begins.
+
     `heads` are the positions where chains begin. The whole sequence is cut into stretches:
     products of step matrices are formed for all stretches at once, a short scan joins the
     stretches, and a second vectorised pass fills in the words.
@@ -157,14 +162,27 @@ def posteriors(scores: np.ndarray, heads: np.ndarray, moves: np.ndarray, first:
         leave[w] = value
         value = through[w] @ value
         value = value / max(value.sum(), 1e-300)
-    alphas = np.empty((STRETCH, wide, k))
+    alphas, betas = np.empty((STRETCH, wide, k)), np.empty((STRETCH if pairs else 0, wide, k))
     for t in range(STRETCH):
         enter = scaled(forward(enter, t))
         alphas[t] = enter
+    ahead = alphas.copy() if pairs else alphas
     for t in range(STRETCH - 1, -1, -1):
+        if pairs:
+            betas[t] = leave
         alphas[t] = scaled(alphas[t] * leave)
         leave = scaled(backward(leave, t))
-    return alphas.transpose(1, 0, 2).reshape(-1, k)[:n]
+
+    def flat(x: np.ndarray) -> np.ndarray:
+        return x.transpose(1, 0, 2).reshape(-1, k)[:n]
+
+    if not pairs:
+        return flat(alphas)
+    both = np.zeros((n, k, k))
+    both[1:] = flat(ahead)[:-1, :, None] * step * flat(emit * betas)[1:, None, :]
+    both[heads] = 0
+    both /= np.maximum(both.sum((1, 2), keepdims=True), 1e-300)
+    return flat(alphas), both
 
 
 def train(texts: list[list[str]], langs: list[str], epochs: int = 4, rate: float = 0.3, seed: int = 9) -> Crf:
@@ -209,7 +227,7 @@ def train(texts: list[list[str]], langs: list[str], epochs: int = 4, rate: float
             index = np.fromiter(map(place.__getitem__, words), dtype=np.int64, count=len(words))
             emit = np.add.reduceat(crf.weights[ids], firsts, axis=0)[index]
             y, h = np.array(truth), np.array(heads)
-            gamma = posteriors(emit, h, crf.moves, crf.first)
+            gamma, pair = posteriors(emit, h, crf.moves, crf.first, pairs=True)
             gap = -gamma
             gap[np.arange(len(y)), y] += 1
             per_word = np.zeros((len(different), k))
@@ -223,10 +241,6 @@ def train(texts: list[list[str]], langs: list[str], epochs: int = 4, rate: float
             inside = np.setdiff1d(np.arange(1, len(y)), h)
             seen = np.zeros((k, k))
             np.add.at(seen, (y[inside - 1], y[inside]), 1)
-            lead = np.exp(emit - emit.max(1, keepdims=True))
-            pair = gamma[inside - 1][:, :, None] * (np.exp(crf.moves)[None] * lead[inside][:, None, :])
-            pair /= np.maximum(pair.sum(2, keepdims=True), 1e-300)
-            pair = gamma[inside - 1][:, :, None] * pair  # expected moves, given what came before
             crf.moves += 0.5 * (seen - pair.sum(0)) / max(1, len(inside))
             starts = np.bincount(y[h], minlength=k) - gamma[h].sum(0)
             crf.first += 0.1 * starts / len(h)

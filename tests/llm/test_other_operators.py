@@ -3,6 +3,7 @@
 import glob
 import hashlib
 import importlib
+import itertools
 import random
 import zlib
 
@@ -190,6 +191,25 @@ def test_forward_backward_against_enumeration():
         assert np.allclose(got[a:b], want, atol=1e-9)
 
 
+def test_pair_marginals_against_enumeration():
+    rng = np.random.default_rng(4)
+    scores, moves, first = rng.normal(size=(130, 3)), 2 * rng.normal(size=(3, 3)), rng.normal(size=3)
+    heads = np.array([0, 5, 62, 67])  # chains of 5 cross a stretch
+    gamma, both = langid.posteriors(scores, heads, moves, first, pairs=True)
+    assert np.allclose(gamma, langid.posteriors(scores, heads, moves, first))
+    assert (both[heads] == 0).all()
+    for a, b in ((0, 5), (62, 67)):
+        want = np.zeros((b - a, 3, 3))
+        for path in itertools.product(range(3), repeat=b - a):
+            weight = np.exp(first[path[0]] + sum(scores[a + t, y] for t, y in enumerate(path)) + sum(moves[x, y] for x, y in zip(path, path[1:])))
+            for t in range(1, b - a):
+                want[t, path[t - 1], path[t]] += weight
+        want[1:] /= want[1:].sum((1, 2), keepdims=True)
+        assert np.allclose(both[a:b], want, atol=1e-9)
+    inside = np.setdiff1d(np.arange(130), heads)
+    assert np.allclose(both[inside].sum(1), gamma[inside]) and np.allclose(both[inside].sum(2), gamma[inside - 1])
+
+
 def test_language_trains_on_whole_documents(spark, monkeypatch):
     read = []
     monkeypatch.setattr(langid, "train", lambda texts, langs: read.append((texts, langs)))
