@@ -200,6 +200,10 @@ add("otf_bounded_key_map", lambda s, d: explore(one(s), TableSuccessors(BUILDERS
     WITH RECURSIVE e AS ({BUILDER_SQL['key_map']}), r(id, depth) AS (
       SELECT 1::BIGINT, 0 UNION SELECT e.dst, depth + 1 FROM r JOIN e ON r.id = e.src WHERE depth < 6)
     SELECT id, min(depth) AS depth FROM r GROUP BY id""")
+_REACHED = f"WITH RECURSIVE e AS ({BUILDER_SQL['key_map']}), r(id) AS (SELECT 1::BIGINT UNION SELECT e.dst FROM r JOIN e ON r.id = e.src)"
+add("otf_reach_key_map", lambda s, d: explore(one(s), TableSuccessors(BUILDERS["key_map"](s, d))).visited.select("id"), f"{_REACHED} SELECT id FROM r")
+add("otf_scc_key_map", lambda s, d: explore(one(s), TableSuccessors(BUILDERS["key_map"](s, d)), every=50).components.select("vertex", "component"),
+    scc_sql(f"{_REACHED} SELECT src, dst FROM e WHERE src IN (SELECT id FROM r)"))
 
 
 def scc_of_vertex(spark: SparkSession, d: str) -> DataFrame:

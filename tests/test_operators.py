@@ -170,6 +170,11 @@ def test_catalogue_equals_sql(spark, duck, name):
     assert mine == sorted(str([plain(r[i]) for i in order]) for r in relation.fetchall())
 
 
+@pytest.mark.parametrize("name", ["otf_reach_key_map", "otf_scc_key_map"])
+def test_uncapped_key_map_equals_sql(spark, duck, name):
+    test_catalogue_equals_sql(spark, duck, name)
+
+
 def test_entry(spark):
     assert __spark_entry__.entry(spark).count() > 0
 
