@@ -247,11 +247,15 @@ def near_groups(
 def keep_near(docs: DataFrame, width: int = 5, budget: int = 4, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The rows of `docs`, all columns, that stay: of each component those with its least key.
 
-    Rows with a null key stay.
+    Rows are told apart by key and text: a repeated key loses only the rows whose own component
+    has a smaller key. Rows with a null key stay.
     """
-    groups = near_groups(docs.select(key, text), width, budget, key, text)
-    gone = groups.where(F.col(key) > F.col("component_id")).select(key).distinct()
-    return docs.join(gone, key, "left_anti").select(*docs.columns)
+    marked = docs.withColumn("_mark", F.xxhash64(text))
+    own = fingerprints(marked.select("_mark", text), width, "_mark", text).distinct()
+    own = own.select("_mark", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"))
+    groups = near_groups(docs.select(key, text), width, budget, key, text).select("fingerprint", "component_id").distinct()
+    gone = marked.select(key, "_mark").join(own.join(groups, "fingerprint"), "_mark").where(F.col(key) > F.col("component_id"))
+    return marked.join(gone.select(key, "_mark").distinct(), [key, "_mark"], "left_anti").select(*docs.columns)
 
 
 def op1_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:

@@ -78,6 +78,13 @@ def test_simhash_keeps_all_columns_and_one_of_each(spark):
     assert [r["component_id"] for r in repeated] == [5, 5]
 
 
+@pytest.mark.parametrize("keep", [simhash.keep_near, jaccard.keep_alike])
+def test_repeated_key_loses_only_the_copy(spark, keep):
+    texts = ["a b c d e f g", "A b c d e f g", "z y x w v u t"]
+    kept = keep(docs_of(spark, texts, [1, 5, 5])).collect()
+    assert sorted((r["doc_id"], r["text"]) for r in kept) == [(1, texts[0]), (5, texts[2])]
+
+
 def plain_shingles(text, width=5):
     words = (text or "").lower().split()
     return {tuple(words[i : i + width]) for i in range(max(1, len(words) - width + 1))} if words else set()
