@@ -14,11 +14,14 @@ from pyspark.sql import DataFrame, SparkSession
 def shared_dir(spark: SparkSession) -> str:
     """Folder that driver and executors share: the session's checkpoint folder.
 
-    Only where no spark.checkpoint.dir is set, as in local tests, a temporary one is made.
+    Only in local mode, where driver and executors are one process, a temporary one is made if no
+    spark.checkpoint.dir is set; on a cluster that is an error, since tables would be scattered.
     """
     context = spark.sparkContext
     if not context.getCheckpointDir():
         named = context.getConf().get("spark.checkpoint.dir")
+        if not named and not (context.master == "local" or context.master.startswith("local[")):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         context.setCheckpointDir(named or tempfile.mkdtemp(prefix="graphscc-"))
     return context.getCheckpointDir()
 
