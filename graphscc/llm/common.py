@@ -55,7 +55,8 @@ def bounded_sample(df: DataFrame, key: str, rows: int, salt: int = 7) -> DataFra
     """At most `rows` rows of `df`: those with the smallest hashes of `key`, one row for each key.
 
     A first cut by the share that is needed keeps all but a few times `rows` hashes from
-    travelling; the sample itself is a filter on the scan. Rows without a key are left out.
+    travelling; the sample itself is a filter on the scan. Rows without a key are left out. Of
+    rows that repeat a key the one whose other columns have the least hash is taken.
     """
     mark = F.xxhash64(F.lit(salt), F.col(key))
     keyed = df.where(F.col(key).isNotNull())
@@ -65,4 +66,9 @@ def bounded_sample(df: DataFrame, key: str, rows: int, salt: int = 7) -> DataFra
         marks = marks.where(F.col("m") <= F.lit(int(-(2**63) + 2**64 * (4 * rows / there))))
     least = marks.distinct().orderBy("m").limit(rows)
     top = least.agg(F.max("m")).first()[0]
-    return keyed.where(mark <= F.lit(top if top is not None else -(2**63))).dropDuplicates([key])
+    taken = keyed.where(mark <= F.lit(top if top is not None else -(2**63)))
+    others = [c for c in df.columns if c != key]
+    if not others:
+        return taken.distinct()
+    one = taken.groupBy(key).agg(F.min_by(F.struct(*others), F.xxhash64(*others)).alias("_one"))
+    return one.select(*[F.col(key) if c == key else F.col("_one").getField(c).alias(c) for c in df.columns])
