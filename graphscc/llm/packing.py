@@ -27,8 +27,8 @@ from graphscc.llm.common import globally_ranked, pinned, table
 
 LENGTH = 2048
 GRAIN = 8  # tokens in one length class
-WINDOWS = (2048, 1024, 512, 256)  # longest pieces, tried in this order
-WASTE = 0.015  # padding share at which the first window is taken
+WINDOW = 2048  # longest piece: documents are cut at its multiples, whatever the corpus
+BLANKS = 4096  # white space in a row that goes to the library
 CLOSE = 5e-4  # gap to the volume bound at which the program stops
 STEPS = 6000
 # Fixed value: how byte-level files with this pre-tokenizer cut a text.
@@ -40,7 +40,8 @@ class ByteBpe:
 
     The file's vocabulary is handed to the faster tiktoken encoder, whose ids are the same: the
     file's merges are in the order of its ids. Texts with letters on which Unicode tables may
-    differ, or with a special token, which becomes its own id, go to the library itself.
+    differ, or with a special token, which becomes its own id, go to the library itself. So do
+    texts with a long run of white space, on which the fast encoder's pattern runs out of stack.
     """
 
     def __init__(self, path: str):
@@ -56,10 +57,11 @@ class ByteBpe:
         ranks = {bytes(map(values.__getitem__, token)): i for token, i in plain.items()}
         self.fast = tiktoken.Encoding("file", pat_str=PIECES, mergeable_ranks=ranks, special_tokens={})
         self.rare = regex.compile(f"[{chr(SURE)}-{chr(0x10FFFF)}]|<\\|")
+        self.blank = regex.compile(rf"\s{{{BLANKS}}}")
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
-        if self.rare.search(text):
+        if self.rare.search(text) or (len(text) > BLANKS and self.blank.search(text)):
             ids = self.library.encode(text, add_special_tokens=False).ids
         else:
             ids = self.fast.encode_ordinary(text)
@@ -71,33 +73,30 @@ def loaded(path: str) -> ByteBpe:
     return ByteBpe(path)
 
 
-def token_checks(docs: DataFrame, path: str, end: int, key: str, text: str) -> DataFrame:
-    """(key, doc_tokens, crc_<window>...): length and checksums of all pieces of each document."""
+def token_checks(docs: DataFrame, path: str, end: int, key: str, text: str, window: int) -> DataFrame:
+    """(key, doc_tokens, checks): length and checksums of all pieces of each document."""
     kind = docs.schema[key].dataType.simpleString()
-    names = [f"crc_{w}" for w in WINDOWS]
     last = np.array([end], dtype="<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = loaded(path)
         for batch in batches:
-            counts, checks = [], {w: [] for w in WINDOWS}
+            counts, checks = [], []
             for value in batch.column(1):
                 ids = bpe.encode(value.as_py() or "") + last
                 counts.append(len(ids) // 4)
                 view = memoryview(ids)
-                for w in WINDOWS:
-                    checks[w].append([zlib.crc32(view[at : at + 4 * w]) for at in range(0, len(ids), 4 * w)])
-            columns = [batch.column(0), pa.array(counts, pa.int64())]
-            columns += [pa.array(checks[w], pa.list_(pa.int64())) for w in WINDOWS]
-            yield pa.RecordBatch.from_arrays(columns, [key, "doc_tokens", *names])
+                checks.append([zlib.crc32(view[at : at + 4 * window]) for at in range(0, len(ids), 4 * window)])
+            columns = [batch.column(0), pa.array(counts, pa.int64()), pa.array(checks, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, [key, "doc_tokens", "checks"])
 
-    schema = f"`{key}` {kind}, doc_tokens long, " + ", ".join(f"{n} array<long>" for n in names)
-    return docs.select(F.col(key), F.col(text).alias("_text")).mapInArrow(run, schema)
+    slim = docs.select(F.col(key), F.col(text).alias("_text"))
+    return slim.mapInArrow(run, f"`{key}` {kind}, doc_tokens long, checks array<long>")
 
 
 def pieces_of(tokens: DataFrame, window: int, key: str) -> DataFrame:
     """(key, start, length, ids_crc32, doc_tokens, kind): pieces of at most `window` ids."""
-    cut = tokens.select(key, "doc_tokens", F.posexplode(f"crc_{window}").alias("_n", "ids_crc32"))
+    cut = tokens.select(key, "doc_tokens", F.posexplode("checks").alias("_n", "ids_crc32"))
     start = F.col("_n").cast("long") * window
     size = F.least(F.lit(window).cast("long"), F.col("doc_tokens") - start)
     cut = cut.select(key, start.alias("start"), size.alias("length"), "ids_crc32", "doc_tokens")
@@ -230,30 +229,24 @@ class Plan:
         return sequence, slot
 
 
-def padding_share(chosen: list[tuple[np.ndarray, int]], tokens: int, length: int) -> float:
-    return 1 - tokens / max(1, length * sum(n for _, n in chosen))
-
-
-def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", end: int = 1) -> DataFrame:
+def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", end: int = 1, window: int = WINDOW) -> DataFrame:
     """Pieces of all documents with sequence_id and offset.
 
     Every document, null and empty texts too, ends in the id `end` and so has a piece. Pieces
     of one sequence lie side by side from offset 0 and never exceed 2048 ids. Documents are
-    cut at multiples of the first window whose patterns leave at most WASTE padding, else of
-    the last. Rows that repeat are packed each. An empty table gives an empty result.
+    cut at multiples of `window`, at every size of the corpus. Rows that repeat are packed each,
+    a null key like any other, and columns beside key and text are not carried. An empty table
+    gives an empty result.
     """
-    tokens = pinned(token_checks(docs, path, end, key, text), "tokens")
-    total = tokens.agg(F.sum("doc_tokens")).first()[0] or 0
-    room, chosen, window = LENGTH // GRAIN, [], WINDOWS[0]
-    for window in WINDOWS:
-        counts = pieces_of(tokens, window, key).groupBy("kind").count().collect()  # one row a class
-        demand = np.zeros(room + 1, dtype=np.int64)
-        for row in counts:
-            demand[row["kind"]] = row["count"]
-        chosen = rounded(demand, room)
-        if padding_share(chosen, total, LENGTH) <= WASTE:
-            break
-    plan = Plan.of(chosen)
+    if not 0 < window <= LENGTH:
+        raise ValueError(f"a window must lie in 1..{LENGTH}")
+    tokens = pinned(token_checks(docs, path, end, key, text, window), "tokens")
+    room = LENGTH // GRAIN
+    counts = pieces_of(tokens, window, key).groupBy("kind").count().collect()  # one row a class
+    demand = np.zeros(room + 1, dtype=np.int64)
+    for row in counts:
+        demand[row["kind"]] = row["count"]
+    plan = Plan.of(rounded(demand, room))
     ranked = globally_ranked(pieces_of(tokens, window, key), ["kind", key, "start", "ids_crc32"], "_rank")
     firsts, at = {}, 0
     for kind in range(1, room + 1):
@@ -277,4 +270,5 @@ def pack(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", en
 
 
 def op7_packing(spark, sf_dir: str) -> DataFrame:
+    """All pieces of all documents; null and empty texts are one piece of one id, and repeated rows repeat theirs."""
     return pack(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
