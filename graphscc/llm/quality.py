@@ -2,15 +2,16 @@
 
 A text is described by the form of its characters and words, not by its vocabulary: shares of
 character-class trigrams, word-shape n-grams and measures of repetition. A linear scorer with
-a sigmoid loss is trained on trusted positives and unlabelled web text. The class prior comes
-from the data: no event can be more frequent among all texts than prior times its frequency
-among positives allows.
+a sigmoid loss is trained on trusted positives and unlabelled web text. A bounded sample gives the
+first weights; scaling, class prior and the risk that is then minimised come from all unlabelled
+rows, as sums of whole numbers, which are the same however rows are dealt. The class prior: no
+event can be more frequent among all texts than prior times its frequency among positives allows.
 """
 
 from __future__ import annotations
 
 import pickle
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -18,10 +19,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphscc.llm.common import bounded_sample, held_out, table
+from graphscc.llm.common import bounded_sample, held_out, pinned, table
 
 POSITIVES = 3000  # labelled rows that training reads, at most
-UNLABELLED = 5000
+START = 5000  # unlabelled rows that the first weights are fitted on, at most; all of them follow
+PASSES = 4  # steps of descent on the risk over all unlabelled rows
+UNIT = float(1 << 24)  # a sum's terms are rounded to this part of one
+CLIP = 8.0  # standardised features are cut here, in training and in scoring
 CUT = 0.3
 CLASSES = 8
 DENSE = 12
@@ -54,7 +58,7 @@ KINDS = class_table()
 def features(text: bytes | None) -> np.ndarray:
     """WIDTH numbers about a whole text: trigram shares of form classes, then repetition measures."""
     raw = text or b""
-    out = np.zeros(WIDTH)
+    out = np.zeros(WIDTH, dtype=np.float32)
     if not raw:
         return out
     kinds = KINDS[np.frombuffer(raw, dtype=np.uint8)]
@@ -78,7 +82,7 @@ def features(text: bytes | None) -> np.ndarray:
 
 
 def features_of(texts: list[bytes | None]) -> np.ndarray:
-    return np.stack([features(t) for t in texts]) if texts else np.zeros((0, WIDTH))
+    return np.stack([features(t) for t in texts]) if texts else np.zeros((0, WIDTH), dtype=np.float32)
 
 
 def sigmoid(z: np.ndarray) -> np.ndarray:
@@ -93,135 +97,240 @@ class PuModel:
     bias: float
     prior: float
 
+    def standard(self, rows: np.ndarray) -> np.ndarray:
+        return np.clip((rows.astype(np.float64) - self.mean) / self.scale, -CLIP, CLIP)
+
     def score(self, rows: np.ndarray) -> np.ndarray:
-        return sigmoid(((rows - self.mean) / self.scale) @ self.weights + self.bias)
+        """Probabilities of rows; each is computed by itself, so it does not depend on its neighbours."""
+        return sigmoid((self.standard(rows) * self.weights).sum(-1) + self.bias)
+
+
+class Adam:
+    """Descent with moments, from zero."""
 
+    def __init__(self, size: int):
+        self.theta, self.m, self.v, self.step = np.zeros(size), np.zeros(size), np.zeros(size), 0
 
-def adam(grad, size: int, steps: int, rate: float) -> np.ndarray:
-    """Minimise from zero by Adam; `grad(theta, step)` gives the gradient."""
-    theta, m, v = np.zeros(size), np.zeros(size), np.zeros(size)
-    for step in range(1, steps + 1):
-        g = grad(theta, step)
-        m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
-        theta = theta - rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
-    return theta
+    def move(self, g: np.ndarray, rate: float) -> None:
+        self.step += 1
+        self.m, self.v = 0.9 * self.m + 0.1 * g, 0.999 * self.v + 0.001 * g * g
+        far = np.sqrt(self.v / (1 - 0.999**self.step)) + 1e-8
+        self.theta = self.theta - rate * (self.m / (1 - 0.9**self.step)) / far
+
+
+def whole(terms: np.ndarray) -> np.ndarray:
+    """Column sums of terms rounded to whole units: exact, so their order does not matter."""
+    return np.rint(terms * UNIT).astype(np.int64).sum(axis=0)
 
 
 def with_one(rows: np.ndarray) -> np.ndarray:
     return np.hstack([rows, np.ones((len(rows), 1))])
 
 
-def class_prior(pos: np.ndarray, unl: np.ndarray) -> float:
+Sums = Callable[[Callable[[np.ndarray], np.ndarray]], np.ndarray]
+
+
+def scaling(sums: Sums) -> tuple[np.ndarray, np.ndarray]:
+    """Mean and deviation of each feature over all unlabelled rows."""
+    total = sums(lambda x: whole(np.hstack([np.ones((len(x), 1)), x, x.astype(np.float64) ** 2])))
+    n = max(1.0, total[0] / UNIT)
+    mean, square = total[1 : WIDTH + 1] / UNIT / n, total[WIDTH + 1 :] / UNIT / n
+    spread = np.sqrt(np.maximum(square - mean**2, 0))
+    return mean, np.where(spread > 1e-4, spread, 1.0)
+
+
+def class_prior(pos: np.ndarray, unl: np.ndarray, above: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> float:
     """Share of positives among unlabelled rows.
 
-    A scorer of positive against unlabelled is trained on one half; on the other half, the
-    share of unlabelled rows above a threshold is at least prior times that of positives. The
-    least such ratio, over thresholds with enough positives, bounds the prior from above.
+    A scorer of positive against unlabelled is trained on one half of the positives; of the
+    others, and of all unlabelled rows, the shares above a threshold are compared: that of
+    unlabelled rows is at least prior times that of positives. The least such ratio, over
+    thresholds with enough positives, bounds the prior from above. above(theta, cuts) gives the
+    shares of all unlabelled rows.
     """
-    def fit(p: np.ndarray, u: np.ndarray) -> np.ndarray:
-        x = with_one(np.vstack([p, u]))
-        y = np.r_[np.ones(len(p)), np.zeros(len(u))]
-        w = np.r_[np.full(len(p), 0.5 / len(p)), np.full(len(u), 0.5 / len(u))]
-        return adam(lambda t, _: x.T @ (w * (sigmoid(x @ t) - y)) + 1e-4 * t, x.shape[1], 250, 0.03)
-
-    theta = fit(pos[::2], unl[::2])
-    p, u = np.sort(with_one(pos[1::2]) @ theta), np.sort(with_one(unl[1::2]) @ theta)
-    if not len(p) or not len(u):
+    p, u = pos[::2], unl
+    x = with_one(np.vstack([p, u]))
+    y = np.r_[np.ones(len(p)), np.zeros(len(u))]
+    w = np.r_[np.full(len(p), 0.5 / len(p)), np.full(len(u), 0.5 / len(u))]
+    found = Adam(x.shape[1])
+    for _ in range(250):
+        found.move(x.T @ (w * (sigmoid(x @ found.theta) - y)) + 1e-4 * found.theta, 0.03)
+    rest = np.sort(with_one(pos[1::2]) @ found.theta)
+    if not len(rest):
         return 0.5
-    shares = np.linspace(0.3, 0.99, 70)
-    cuts = np.quantile(p, 1 - shares)
-    above_u = 1 - np.searchsorted(u, cuts) / len(u)
-    above_p = 1 - np.searchsorted(p, cuts) / len(p)
-    return float(np.clip((above_u / np.maximum(above_p, 1e-9)).min(), 0.02, 0.98))
+    cuts = np.quantile(rest, 1 - np.linspace(0.3, 0.99, 70))
+    above_p = 1 - np.searchsorted(rest, cuts) / len(rest)
+    return float(np.clip((above(found.theta, cuts) / np.maximum(above_p, 1e-9)).min(), 0.02, 0.98))
+
+
+def pu_risk(theta: np.ndarray, x_p: np.ndarray, x_u: np.ndarray, prior: float) -> tuple[float, float]:
+    """(positive part, negative part) of the risk: prior * R+(pos) and R-(unl) - prior * R-(pos)."""
+    s_p, s_u = sigmoid(x_p @ theta), sigmoid(x_u @ theta)
+    return prior * float((1 - s_p).mean()), float(s_u.mean()) - prior * float(s_p.mean())
 
 
-def train(pos: np.ndarray, unl: np.ndarray, steps: int = 500, rate: float = 0.02, decay: float = 3e-3) -> PuModel:
+def pu_gradient(theta: np.ndarray, x_p: np.ndarray, prior: float, mean_u: float, slope_u: np.ndarray) -> np.ndarray:
+    """Step direction of the non-negative risk, without decay.
+
+    mean_u is the mean score of unlabelled rows, slope_u its gradient. The loss of a row with
+    score s is 1 - s as a positive and s as a negative one. Where the negative part falls below
+    zero, the step climbs on it instead, so that nothing is gained by driving it down.
+    """
+    s = sigmoid(x_p @ theta)
+    slope_p = x_p.T @ (s * (1 - s)) / len(x_p)
+    negative = slope_u - prior * slope_p
+    return negative - prior * slope_p if mean_u - prior * float(s.mean()) >= 0 else -negative
+
+
+def train(
+    pos: np.ndarray, start: np.ndarray, sums: Sums | None = None, steps: int = 500, passes: int = PASSES, rate: float = 0.02, decay: float = 3e-3
+) -> PuModel:
     """Minimise prior * R+(pos) + max(0, R-(unl) - prior * R-(pos)) with the sigmoid loss.
 
-    Where the estimated negative risk falls below zero, the step goes the other way on that
-    part, so the scorer cannot profit from driving it down. Without any unlabelled row, or
-    without positives, the score is one half throughout.
+    Mini-batches of `start` give the first weights; `passes` further steps follow the risk over
+    all unlabelled rows, which only sums(f) sees: the sum of f over blocks of them. Without any
+    unlabelled row, or without positives, the score is one half throughout.
     """
-    if not len(pos) or not len(unl):
+    if not len(pos) or not len(start):
         return PuModel(np.zeros(WIDTH), np.ones(WIDTH), np.zeros(WIDTH), 0.0, 0.5)
-    mean, scale = unl.mean(0), unl.std(0)
-    scale = np.where(scale > 1e-9, scale, 1.0)
-    p, u = np.clip((pos - mean) / scale, -8, 8), np.clip((unl - mean) / scale, -8, 8)
-    prior = class_prior(p, u)
-    x_p, x_u = with_one(p), with_one(u)
-    rng = np.random.default_rng(5)
-
-    def grad(theta: np.ndarray, step: int) -> np.ndarray:
-        a = x_p[rng.integers(0, len(x_p), 512)]
-        b = x_u[rng.integers(0, len(x_u), 1024)]
-        s_a, s_b = sigmoid(a @ theta), sigmoid(b @ theta)
-        # loss of a row if it were positive: 1 - s; if it were negative: s
-        d_a, d_b = s_a * (1 - s_a), s_b * (1 - s_b)
-        risk_negative = s_b.mean() - prior * s_a.mean()
-        g_positive = -prior * (a.T @ d_a) / len(a)
-        g_negative = (b.T @ d_b) / len(b) - prior * (a.T @ d_a) / len(a)
-        g = g_positive + g_negative if risk_negative >= 0 else -g_negative
-        return g + decay * np.r_[theta[:-1], 0]
-
-    theta = adam(grad, WIDTH + 1, steps, rate)
-    return PuModel(mean, scale, theta[:-1], float(theta[-1]), prior)
-
-
-def fit(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabelled: int = UNLABELLED) -> PuModel:
-    """Train on at most `positives` rows labelled 1 and `unlabelled` rows of any kind.
-
-    Both are uniform samples by hash; rows whose crc32 of doc_id is divisible by 5 are never
-    read. Labels of 0 are not used at all: their rows are unlabelled text like any other.
+    sums = sums or (lambda f: f(start))
+    model = PuModel(*scaling(sums), np.zeros(WIDTH), 0.0, 0.5)
+    x_p, x_u = with_one(model.standard(pos)), with_one(model.standard(start))
+
+    def above(theta: np.ndarray, cuts: np.ndarray) -> np.ndarray:
+        def count(rows: np.ndarray) -> np.ndarray:
+            marks = (with_one(model.standard(rows)) * theta).sum(1)
+            return np.r_[len(rows), (marks[:, None] >= cuts).sum(0)].astype(np.int64)
+
+        total = sums(count)
+        return total[1:] / max(1, total[0])
+
+    model.prior = prior = class_prior(x_p[:, :-1], x_u[:, :-1], above)
+    rng, found = np.random.default_rng(5), Adam(WIDTH + 1)
+    for _ in range(steps):
+        a, b = x_p[rng.integers(0, len(x_p), 512)], x_u[rng.integers(0, len(x_u), 1024)]
+        s = sigmoid(b @ found.theta)
+        g = pu_gradient(found.theta, a, prior, float(s.mean()), b.T @ (s * (1 - s)) / len(b))
+        found.move(g + decay * np.r_[found.theta[:-1], 0], rate)
+    for _ in range(passes):
+        theta = found.theta
+
+        def slopes(rows: np.ndarray, theta: np.ndarray = theta) -> np.ndarray:
+            x = with_one(model.standard(rows))
+            s = sigmoid((x * theta).sum(1))
+            return whole(np.hstack([np.ones((len(x), 1)), s[:, None], (s * (1 - s))[:, None] * x]))
+
+        total = sums(slopes) / UNIT
+        g = pu_gradient(theta, x_p, prior, total[1] / total[0], total[2:] / total[0])
+        found.move(g + decay * np.r_[theta[:-1], 0], rate / 4)
+    model.weights, model.bias = found.theta[:-1], float(found.theta[-1])
+    return model
+
+
+def described(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """(key, mark, form): features of each whole text as bytes; mark tells the rows of a key apart by text."""
+    kind = docs.schema[key].dataType.simpleString()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            forms = pa.array([features(t.as_py()).tobytes() for t in batch.column(2)], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), forms], [key, "mark", "form"])
+
+    slim = docs.select(F.col(key), F.xxhash64(text).alias("mark"), F.col(text).cast("binary").alias("_text"))
+    return slim.mapInArrow(run, f"`{key}` {kind}, mark long, form binary")
+
+
+def unpacked(column: pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), dtype=np.float32).reshape(-1, WIDTH)
+
+
+def summed(forms: DataFrame) -> Sums:
+    """Sums of f over all rows of `forms`: each task adds up its blocks, the partial sums are added in the JVM."""
+
+    def sums(f: Callable[[np.ndarray], np.ndarray]) -> np.ndarray:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            total = None
+            for batch in batches:
+                for at in range(0, batch.num_rows, 1024):
+                    part = f(unpacked(batch.column(0).slice(at, 1024)))
+                    total = part if total is None else total + part
+            if total is not None:
+                yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total))), pa.array(total)], ["at", "part"])
+
+        got = forms.select("form").mapInArrow(run, "at long, part long").groupBy("at").agg(F.sum("part").alias("total")).toPandas()
+        out = np.zeros(len(got))
+        out[got["at"].to_numpy()] = got["total"].to_numpy()
+        return out
+
+    return sums
+
+
+def fit(forms: DataFrame, labels: DataFrame, positives: int = POSITIVES, start: int = START, passes: int = PASSES) -> PuModel:
+    """Train on at most `positives` rows labelled 1 and on all unlabelled rows of `forms`, see `described`.
+
+    Positives, and the `start` rows for the first weights, are uniform samples by hash, sorted, so
+    the model does not depend on how rows are dealt. Rows whose crc32 of doc_id is divisible by 5,
+    and rows without doc_id, are never read. Labels of 0 are not used at all: their rows are
+    unlabelled text like any other. Of rows that repeat a doc_id one may be a positive.
     """
     marked = labels.where((F.col("quality") == 1) & ~held_out(F.col("doc_id"))).select("doc_id")
     chosen = bounded_sample(marked, "doc_id", positives)  # bounded, so it may be broadcast
-    slim = docs.select("doc_id", F.col("text").cast("binary").alias("text"))
-    forms = "row array<double>"
-
-    def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            rows = [features(t.as_py()).tolist() for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.list_(pa.float64()))], ["row"])
+    seen = forms.where(~held_out(F.col("doc_id")))
 
     def gathered(rows: DataFrame) -> np.ndarray:
-        found = [np.asarray(x) for x in rows.select("text").mapInArrow(describe, forms).toPandas()["row"]]
-        return np.stack(found) if found else np.zeros((0, WIDTH))
+        one = rows.groupBy("doc_id").agg(F.min_by(F.struct("mark", "form"), F.struct("mark", "form")).alias("one"))
+        got = one.select(F.xxhash64("doc_id").alias("order"), "one.mark", "one.form").toPandas()
+        got = got.sort_values(["order", "mark"])["form"]
+        return np.stack([np.frombuffer(f, dtype=np.float32) for f in got]) if len(got) else np.zeros((0, WIDTH), dtype=np.float32)
 
-    pos = gathered(slim.join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]))
-    unl = gathered(bounded_sample(slim.where(~held_out(F.col("doc_id"))), "doc_id", unlabelled, salt=8))
-    return train(pos, unl)
+    pos = gathered(seen.join(F.broadcast(chosen), "doc_id"))
+    first = gathered(bounded_sample(seen, "doc_id", start, salt=8))
+    return train(pos, first, summed(seen), passes=passes)
 
 
 def scored(docs: DataFrame, model: PuModel, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, score): the model's score of each whole text; null counts as empty."""
-    kind = docs.schema[key].dataType.simpleString()
-    held = docs.sparkSession.sparkContext.broadcast(pickle.dumps(model))
+    """(key, score): the model's score of each whole text; null counts as empty.
+
+    Rows that repeat, and null keys, are scored each; other columns are not carried. An empty table
+    gives an empty result.
+    """
+    return scores_of(described(docs, key, text), model, key)
+
+
+def scores_of(forms: DataFrame, model: PuModel, key: str = "doc_id") -> DataFrame:
+    """(key, score) of described texts."""
+    kind = forms.schema[key].dataType.simpleString()
+    held = forms.sparkSession.sparkContext.broadcast(pickle.dumps(model))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fitted = pickle.loads(held.value)
         for batch in batches:
-            scores = [float(fitted.score(features(t.as_py()))) for t in batch.column(1)]
+            scores = fitted.score(unpacked(batch.column(1)))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], [key, "score"])
 
-    return docs.select(F.col(key), F.col(text).cast("binary").alias("_text")).mapInArrow(run, f"`{key}` {kind}, score double")
+    return forms.select(key, "form").mapInArrow(run, f"`{key}` {kind}, score double")
 
 
 def op3_quality(spark, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
-    rows = scored(docs, fit(docs, table(spark, sf_dir, "labels")))
+    """Scores of all documents; null and empty texts are scored as the model says, repeated rows repeat, no rows give none."""
+    forms = pinned(described(table(spark, sf_dir, "documents")), "forms")
+    rows = scores_of(forms, fit(forms, table(spark, sf_dir, "labels")))
     return rows.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= CUT).cast("int").alias("predicted"))
 
 
 def keep_quality(docs: DataFrame, model: PuModel, cut: float = CUT) -> DataFrame:
-    """Rows of `docs`, all columns, that score at least `cut`; texts without words are rejected as the model says."""
+    """Rows of `docs`, all columns, that score at least `cut`; texts without words are rejected as the model says.
+
+    Rows that repeat are judged each; any extra column is carried as it is, and no rows give none.
+    """
     held = docs.sparkSession.sparkContext.broadcast(pickle.dumps(model))
     schema, at = docs.schema, docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fitted = pickle.loads(held.value)
         for batch in batches:
-            raw = (t.as_py() for t in batch.column(at).cast(pa.binary()))
-            good = [float(fitted.score(features(t))) >= cut for t in raw]
+            raw = [t.as_py() for t in batch.column(at).cast(pa.binary())]
+            good = fitted.score(features_of(raw)) >= cut
             yield batch.filter(pa.array(good, pa.bool_()))
 
     return docs.mapInArrow(run, schema)
