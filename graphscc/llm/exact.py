@@ -4,12 +4,13 @@ A Misra-Gries style frequent-items summary is built per task and merged (Spark's
 aggregate), so a digest that more than about 1/TRACKED of all rows share cannot be missed. The
 candidates are then counted exactly; those that really are frequent form a table of at most
 HEAVY rows, which is broadcast. Their losing rows are removed where they are read. What
-remains has only moderate groups and is dealt by digest. Everything runs in the JVM.
+remains is dealt by digest, and its groups are aggregated before they travel. Everything runs in
+the JVM.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from graphscc.llm.common import pinned, table
@@ -26,20 +27,43 @@ def normalised(text: Column) -> Column:
     return F.when(plain, F.lower(whole)).otherwise(F.translate(whole, UPPER, UPPER.lower()))
 
 
-def with_digest(docs: DataFrame, text: str = "text", digest: str = "_digest") -> DataFrame:
-    return docs.withColumn(digest, F.unhex(F.sha2(normalised(F.col(text)), 256)))
+def digest_of(text: Column) -> Column:
+    return F.unhex(F.sha2(normalised(text), 256))
 
 
-def heavy_winners(keyed: DataFrame, key: str, heavy: int = HEAVY, tracked: int = TRACKED) -> DataFrame:
-    """(_digest, _winner, _copies) of verified frequent digests, `heavy` rows at most.
+def unused(docs: DataFrame, name: str) -> str:
+    """`name`, with as many underscores after it as it takes to clash with no column of `docs`."""
+    while name.lower() in {c.lower() for c in docs.columns}:
+        name += "_"
+    return name
+
+
+def heavy_winners(keyed: DataFrame, heavy: int = HEAVY, tracked: int = TRACKED) -> DataFrame:
+    """(digest, winner, copies) of verified frequent digests, `heavy` rows at most.
 
     A digest counts as frequent from two rows on; which ones are found depends on the data's
     skew, but the result of the operators below does not depend on it.
     """
-    found = keyed.agg(F.expr(f"approx_top_k(base64(_digest), {heavy}, {tracked})").alias("top"))
-    likely = found.select(F.explode("top.item").alias("item")).select(F.unbase64("item").alias("_digest"))
-    exact = keyed.join(F.broadcast(likely), "_digest").groupBy("_digest")
-    return exact.agg(F.max(key).alias("_winner"), F.count(F.lit(1)).alias("_copies")).where("_copies > 1")
+    found = keyed.agg(F.expr(f"approx_top_k(base64(digest), {heavy}, {tracked})").alias("top"))
+    likely = found.select(F.explode("top.item").alias("item")).select(F.unbase64("item").alias("digest"))
+    return groups_of(keyed.join(F.broadcast(likely), "digest")).where("copies > 1")
+
+
+def groups_of(keyed: DataFrame) -> DataFrame:
+    """(digest, winner, copies): of each digest the row with the largest key, the last of those that tie.
+
+    `winner` is (key, row). Aggregates combine before the exchange, so no group lies in one task.
+    """
+    return keyed.groupBy("digest").agg(F.max(F.struct("key", "row")).alias("winner"), F.count(F.lit(1)).alias("copies"))
+
+
+def judged(docs: DataFrame, key: str, text: str) -> DataFrame:
+    """(key, row, digest, winner, copies) of every row of `docs`: heavy digests by broadcast, the others by a join."""
+    slim = docs.select(F.col(key).alias("key"), digest_of(F.col(text)).alias("digest"))
+    keyed = pinned(slim.withColumn("row", F.monotonically_increasing_id()), "digests")
+    winners = F.broadcast(pinned(heavy_winners(keyed), "winners"))
+    rest = keyed.join(winners.select("digest"), "digest", "left_anti")
+    return keyed.join(winners, "digest").unionByName(rest.join(groups_of(rest), "digest"))
 
 
 def exact_groups(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -50,43 +74,41 @@ def exact_groups(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Da
     keys lose against any other; a group with null keys only keeps one of its rows with keep_id
     null. An empty table gives an empty result; columns beside key and text are not carried.
     """
-    slim = with_digest(docs.select(F.col(key), F.col(text).alias("_text")), "_text").drop("_text")
-    keyed = pinned(slim, "digests")
-    winners = pinned(heavy_winners(keyed, key), "winners")
-    marked = keyed.join(F.broadcast(winners), "_digest", "left")
-    loses = F.col("_copies").isNotNull() & ~F.col(key).eqNullSafe(F.col("_winner"))
-    gone = marked.where(loses).select(
-        key, F.col("_winner").alias("keep_id"), F.col("_copies").alias("group_size"),
-        F.lit(False).alias("kept"), "_digest",
-    )
-    group = Window.partitionBy("_digest")
-    first = group.orderBy(F.col(key).desc_nulls_last())
-    rest = marked.where(~loses).select(
-        key,
-        F.max(key).over(group).alias("keep_id"),
-        F.coalesce("_copies", F.count(F.lit(1)).over(group)).alias("group_size"),
-        (F.row_number().over(first) == 1).alias("kept"),
-        "_digest",
+    return judged(docs, key, text).select(
+        F.col("key").alias(key), F.col("winner.key").alias("keep_id"), F.col("copies").alias("group_size"),
+        (F.col("row") == F.col("winner.row")).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"),
     )
-    return rest.unionByName(gone).withColumn("text_sha256", F.lower(F.hex("_digest"))).drop("_digest")
 
 
 def keep_exact(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The rows of `docs`, all columns, that `exact_groups` keeps: one for each different text.
 
-    Clashing extra columns are safe: helper names start with an underscore and are dropped.
+    Helper columns get names that `docs` does not have, so any extra columns are safe. Rows that
+    lose are named by key and digest, which no two of them need share, and are taken out by an
+    anti-join: heavy groups don't meet in one task, and texts travel only if the losers are too
+    many to be broadcast. Of rows that repeat both key and text any one stays.
     """
-    names = docs.columns
-    keyed = with_digest(docs, text)
-    winners = pinned(heavy_winners(pinned(keyed.select(key, "_digest"), "digests"), key), "winners")
-    alive = keyed.join(F.broadcast(winners), "_digest", "left").where(
-        F.col("_copies").isNull() | F.col(key).eqNullSafe(F.col("_winner"))
-    )
-    first = Window.partitionBy("_digest").orderBy(F.col(key).desc_nulls_last())
-    return alive.withColumn("_n", F.row_number().over(first)).where("_n = 1").select(*names)
+    names, mark = docs.columns, unused(docs, "digest")
+    held = pinned(judged(docs, key, text), "judged")
+    gone = held.where(~F.col("key").eqNullSafe(F.col("winner.key"))).select("key", "digest").distinct()
+    ties = held.where(F.col("key").eqNullSafe(F.col("winner.key"))).groupBy("key", "digest").agg(F.count(F.lit(1)).alias("n"))
+    ties = pinned(ties.where("n > 1").select("key", "digest"), "ties")
+    marked = docs.withColumn(mark, digest_of(docs[text]))
+
+    def among(rows: DataFrame, named: DataFrame, how: str) -> DataFrame:
+        return rows.join(named, rows[key].eqNullSafe(named["key"]) & (rows[mark] == named["digest"]), how)
+
+    alive = among(marked, gone, "left_anti")
+    if not ties.take(1):
+        return alive.select(*[alive[n] for n in names])
+    again = among(alive, ties, "left_semi")
+    one = again.groupBy(again[key], again[mark]).agg(F.first(F.struct(*[again[n] for n in names])).alias("one"))
+    alone = among(alive, ties, "left_anti")
+    return alone.select(*[alone[n] for n in names]).unionByName(one.select("one.*"))
 
 
 def op5_exact_dedup(spark, sf_dir: str) -> DataFrame:
+    """One row per document, dropped ones too; null texts are empty ones, and repeated rows keep one of them."""
     return exact_groups(table(spark, sf_dir, "documents"))
 
 
