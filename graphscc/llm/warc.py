@@ -76,13 +76,19 @@ def write_archives(pages: DataFrame, folder: str, key: str = "page_id", url: str
     Of equal payloads of at least SHORTEST bytes the row with the least key is a response and
     the others revisit it; smaller ones, and rows that repeat the response's key, are responses.
     Null html is an empty payload; a null key never becomes the response of others unless alone.
+    Other columns are not carried, and an empty table gives an empty index. Payloads are never
+    dealt by digest: digests meet without them, and only rows that revisit are joined back, by
+    key and digest, so a body that a third of all pages share lies on no single task.
     """
     payload = F.coalesce(F.col(html), F.lit("")).cast("binary")
     rows = pages.select(F.col(key).cast("long").alias("page_id"), F.col(url).cast("string").alias("url"), payload.alias("payload"))
     rows = rows.withColumn("digest", F.sha2("payload", 256))
-    firsts = rows.where(F.octet_length("payload") >= SHORTEST).groupBy("digest")
-    firsts = firsts.agg(F.min("page_id").alias("original"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    known = rows.join(firsts, "digest", "left").select("page_id", "url", "payload", "digest", "original")
+    marks = pinned(rows.where(F.octet_length("payload") >= SHORTEST).groupBy("digest", "page_id").agg(F.count(F.lit(1)).alias("n")), "digests")
+    firsts = marks.groupBy("digest").agg(F.min("page_id").alias("original"), F.count(F.lit(1)).alias("keys")).where("keys > 1").drop("keys")
+    again = marks.join(firsts, "digest").where("page_id is null or page_id <> original")
+    again = again.select(F.col("page_id").alias("_page"), F.col("digest").alias("_same"), "original")
+    known = rows.join(again, F.col("page_id").eqNullSafe(F.col("_page")) & (F.col("digest") == F.col("_same")), "left")
+    known = known.select("page_id", "url", "payload", "digest", "original")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, root = opened(folder)
@@ -163,6 +169,7 @@ def read_archives(index: DataFrame, folder: str) -> DataFrame:
 
 
 def op6_warc(spark, sf_dir: str) -> DataFrame:
+    """One row per page, read back from the archives; null html is an empty response, repeated rows repeat."""
     folder = f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}"
     index = write_archives(table(spark, sf_dir, "pages"), folder)
     back = read_archives(index, folder)
