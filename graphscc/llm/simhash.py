@@ -26,6 +26,7 @@ BITS = 64
 BUCKET = 50_000  # fingerprints that one bucket may hold before it is cut into parts
 TARGET = 512  # mean bucket size that the number of matching blocks aims at
 FRONTIER = 1 << 18  # node pairs that are expanded at once
+HOT = 1000  # a fingerprint with more than 1 / HOT of all rows is joined by broadcast
 ALL = (1 << BITS) - 1
 
 
@@ -232,16 +233,21 @@ def near_groups(
     Null and empty texts and texts of white space have fingerprint zero and are linked like
     any other. component_id is the least key that links reach; a null key never names a
     component unless all its rows have none. Rows that repeat share their component. An
-    empty table gives an empty result.
+    empty table gives an empty result, and columns beside key and text are not carried. Of
+    fingerprints that more than 1 / HOT of all rows have there are fewer than HOT; what they belong
+    to is broadcast, so their rows stay where they are.
     """
     prints = pinned(fingerprints(docs, width, key, text), "fingerprints")
-    least = pinned(prints.groupBy("fp").agg(F.min(key).alias("_least")), "different")
+    least = pinned(prints.groupBy("fp").agg(F.min(key).alias("_least"), F.count(F.lit(1)).alias("_copies")), "different")
     stars = star_components(linked(least.select("fp"), budget, limit), lambda df: pinned(df, "stars"))
     rooted = least.join(stars.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     heads = rooted.groupBy("root").agg(F.min("_least").alias("component_id"))
-    named = rooted.join(heads, "root").select("fp", "component_id")
-    shown = F.lpad(F.lower(F.hex("fp")), 16, "0")
-    return prints.join(named, "fp").select(key, shown.alias("fingerprint"), "component_id")
+    named = pinned(rooted.join(heads, "root").select("fp", "component_id", "_copies"), "named")
+    many = (named.agg(F.sum("_copies")).first()[0] or 0) / HOT
+    hot = F.broadcast(named.where(F.col("_copies") > many).select("fp", "component_id"))
+    others = prints.join(hot.select("fp"), "fp", "left_anti")
+    both = prints.join(hot, "fp").unionByName(others.join(named.where(F.col("_copies") <= many).select("fp", "component_id"), "fp"))
+    return both.select(key, F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
 def keep_near(docs: DataFrame, width: int = 5, budget: int = 4, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -259,4 +265,5 @@ def keep_near(docs: DataFrame, width: int = 5, budget: int = 4, key: str = "doc_
 
 
 def op1_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
+    """All documents with fingerprint and component; null and empty texts have fingerprint zero, repeated rows repeat."""
     return near_groups(table(spark, sf_dir, "documents"), width=4, budget=4)
