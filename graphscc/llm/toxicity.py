@@ -17,14 +17,15 @@ from graphscc.llm.common import bounded_sample, held_out, table
 
 LABELLED = 10_000  # labelled rows that training reads, at most
 SPACE = 1 << 20  # hashed features
-ALPHA, BETA, L1, L2 = 1.5, 1.0, 5.0, 1.0
+ALPHA, BETA, L1, L2 = 1.5, 1.0, 8.0, 1.0
+TOXIC = 2.0  # weight of a row labelled 1; rows labelled 0 weigh one
 PASSES = 8
-STEM = 4
+STEMS = (3, 4, 5, 6)  # letters of the stems that a word is cut to
 WORDS = re.compile(r"\w+")
 CACHE = 300_000
 PAIR, SKIP = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
-_known: dict[str, int] = {}
+_known: dict[str, tuple[int, ...]] = {}
 
 
 def checksum(word: str) -> int:
@@ -32,9 +33,9 @@ def checksum(word: str) -> int:
 
 
 def word_codes(text: str | None) -> np.ndarray:
-    """Two hashes of each word, lower-cased, in order: of the word above, of its stem below.
+    """A row of hashes for each word, lower-cased, in order: of the word, then of its stems.
 
-    The stem is the word cut at STEM letters; a shorter word is its own stem.
+    A stem is the word cut at so many letters; a word that is shorter is its own stem.
     """
     words = WORDS.findall((text or "").lower())
     if len(_known) > CACHE:
@@ -43,17 +44,21 @@ def word_codes(text: str | None) -> np.ndarray:
     for word in words:
         code = get(word)
         if code is None:
-            code = _known[word] = checksum(word) << 32 | checksum("#" + word[:STEM])
+            stems = (checksum(f"#{n}{word[:n]}") if len(word) >= n else -1 for n in STEMS)
+            own = checksum(word)
+            code = _known[word] = (own, *(own << 32 if s < 0 else s for s in stems))
         out.append(code)
-    return np.array(out, dtype=np.uint64)
+    return np.array(out, dtype=np.uint64).reshape(-1, 1 + len(STEMS))
 
 
-def slots(both: np.ndarray) -> np.ndarray:
+def slots(rows: np.ndarray) -> np.ndarray:
     """Feature numbers of words, stems, neighbours and pairs with one word between, repeats included."""
     shift = np.uint64(64 - 20)
-    codes = both >> np.uint64(32)
+    codes = rows[:, 0]
     mixed = codes * PAIR
-    parts = [mixed >> shift, (both & np.uint64(0xFFFFFFFF)) * SKIP >> shift]
+    cut = rows[:, 1:].ravel()
+    whole = cut >> np.uint64(32)  # a word in place of a stem that it is too short for
+    parts = [mixed >> shift, np.where(whole > 0, whole * PAIR, cut * SKIP) >> shift]
     for gap, salt in ((1, PAIR), (2, SKIP)):
         if len(codes) > gap:
             parts.append(((mixed[:-gap] ^ (codes[gap:] * SKIP)) * salt) >> shift)
@@ -78,7 +83,7 @@ def ftrl(rows: list[np.ndarray], labels: np.ndarray, passes: int = PASSES) -> Sp
     """Per-coordinate FTRL-proximal over rows of different feature numbers.
 
     A weight is zero until the sum of its gradients passes L1, so only features with evidence
-    survive. The bias is a coordinate without L1.
+    survive. The bias is a coordinate without L1. Gradients of rows labelled 1 count TOXIC times.
     """
     z, n = np.zeros(SPACE), np.zeros(SPACE)
     bz = bn = 0.0
@@ -95,6 +100,7 @@ def ftrl(rows: list[np.ndarray], labels: np.ndarray, passes: int = PASSES) -> Sp
             w = weights(i)
             b = -bz / ((BETA + np.sqrt(bn)) / ALPHA)
             g = 1 / (1 + np.exp(-np.clip(w.sum() + b, -35, 35))) - labels[r]
+            g *= TOXIC if labels[r] else 1.0
             step = (np.sqrt(n[i] + g * g) - np.sqrt(n[i])) / ALPHA
             z[i] += g - step * w
             n[i] += g * g
@@ -119,8 +125,9 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = LABELLED) -> Sparse:
     """
     marked = labels.where(F.col("toxic").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", "toxic")
     chosen = bounded_sample(marked, "doc_id", rows)  # bounded, so it may be broadcast
-    texts = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    texts = texts.dropDuplicates(["doc_id"]).select(F.xxhash64("doc_id").alias("mark"), "toxic", "text")
+    texts = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id")
+    texts = texts.agg(F.min_by(F.struct("toxic", "text"), F.xxhash64("toxic", "text")).alias("one"))
+    texts = texts.select(F.xxhash64("doc_id").alias("mark"), "one.toxic", "one.text")
 
     def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -150,7 +157,11 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = LABELLED) -> Sparse:
 
 
 def scored(docs: DataFrame, model: Sparse, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, score) of each whole text; null and empty texts get the bias's probability."""
+    """(key, score) of each whole text; null and empty texts get the bias's probability.
+
+    Rows that repeat, and null keys, are scored each; other columns are not carried. An empty table
+    gives an empty result.
+    """
     kind = docs.schema[key].dataType.simpleString()
     held = docs.sparkSession.sparkContext.broadcast(pickle.dumps(model))
 
@@ -165,6 +176,7 @@ def scored(docs: DataFrame, model: Sparse, key: str = "doc_id", text: str = "tex
 
 
 def op10_toxicity(spark, sf_dir: str) -> DataFrame:
+    """Scores of all documents; null and empty texts get the bias's probability, repeated rows repeat, no rows give none."""
     docs = table(spark, sf_dir, "documents")
     rows = scored(docs, fit(docs, table(spark, sf_dir, "labels")))
     return rows.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
