@@ -235,5 +235,6 @@ def nearest(
 
 
 def op8_nearest_neighbours(spark, sf_dir: str) -> DataFrame:
+    """Five nearest of every row whose vec_id 50 divides, against all rows; unusable vectors take no part, no rows give none."""
     rows = table(spark, sf_dir, "embeddings")
     return nearest(rows, rows.where("vec_id % 50 = 0"), 5)

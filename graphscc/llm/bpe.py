@@ -228,4 +228,5 @@ def tokenizer_path(name: str) -> str:
 
 
 def op2_bpe(spark, sf_dir: str) -> DataFrame:
+    """Digests of every whole text; a null or empty one has no tokens, repeated rows repeat, no rows give none."""
     return encode_digests(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))

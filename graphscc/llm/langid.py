@@ -309,7 +309,8 @@ def predicted(docs: DataFrame, model: Crf, key: str = "doc_id", text: str = "tex
     """(key, lang_pred, score) of each whole text.
 
     Null texts and texts without letters are `und` with score 0. Score is the share of the
-    text's letters that the chosen language has, weighted by each word's probability.
+    text's letters that the chosen language has, weighted by each word's probability. Rows that
+    repeat are judged each, other columns are not carried, and no rows give none.
     """
     kind = docs.schema[key].dataType.simpleString()
     held = docs.sparkSession.sparkContext.broadcast(pickle.dumps(model))
@@ -326,7 +327,11 @@ def predicted(docs: DataFrame, model: Crf, key: str = "doc_id", text: str = "tex
 
 
 def keep_language(docs: DataFrame, model: Crf, least: float = 0.35) -> DataFrame:
-    """Rows of `docs`, all columns, whose language is known with at least `least` of the letters."""
+    """Rows of `docs`, all columns, whose language is known with at least `least` of the letters.
+
+    Null texts and texts without letters go; rows that repeat are judged each; any extra column is
+    carried as it is, and no rows give none.
+    """
     held = docs.sparkSession.sparkContext.broadcast(pickle.dumps(model))
     schema, at = docs.schema, docs.columns.index("text")
 
@@ -340,6 +345,7 @@ def keep_language(docs: DataFrame, model: Crf, least: float = 0.35) -> DataFrame
 
 
 def op9_language_id(spark, sf_dir: str) -> DataFrame:
+    """Language of every document; null texts and those without letters are `und`, repeated rows repeat, no rows give none."""
     docs = table(spark, sf_dir, "documents")
     rows = predicted(docs, fit(docs))
     return rows.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")

@@ -68,4 +68,5 @@ def assign_shards(docs: DataFrame, shards: int = 24, key: str = "doc_id", text:
 
 
 def op4_sharding(spark, sf_dir: str) -> DataFrame:
+    """All documents in 24 shards by law `key`; null texts have size 8, repeated rows get a slot each, no rows give none."""
     return assign_shards(table(spark, sf_dir, "documents"), 24)
