@@ -32,6 +32,33 @@ def test_jump_moves_only_into_the_new_shard():
         sharding.jump(keys, 0)
 
 
+def plain_jump(key, shards):
+    """One key at a time, in whole numbers and exact fractions."""
+    at, ahead = -1, 0
+    while ahead < shards:
+        at = ahead
+        key = (key * 2862933555777941757 + 1) % 2**64
+        ahead = int((at + 1) * (float(2**31) / float((key >> 33) + 1)))
+    return at
+
+
+@pytest.mark.parametrize("shards", [1, 2, 24, 25, 1000])
+def test_jump_equals_one_key_at_a_time(shards):
+    rng = random.Random(2)
+    keys = [rng.getrandbits(64) for _ in range(3000)] + [0, 1, 2**63, 2**64 - 1]
+    got = sharding.jump(np.array(keys, dtype=np.uint64).view(np.int64), shards)
+    assert got.tolist() == [plain_jump(k, shards) for k in keys]
+
+
+def test_shared_folder_must_be_named_on_a_cluster():
+    from types import SimpleNamespace
+
+    for master in ("local-cluster[3,2,1024]", "spark://host:7077", "yarn"):
+        context = SimpleNamespace(getCheckpointDir=lambda: None, getConf=dict, master=master)
+        with pytest.raises(RuntimeError):
+            common.shared_dir(SimpleNamespace(sparkContext=context))
+
+
 def test_shards_have_gapless_slots(spark):
     texts = ["a", None, "", "é", "a", "x" * 40_000] * 30
     ids = [*range(178), None, 5]
@@ -62,6 +89,9 @@ def test_warc_round_trip(spark):
         revisit = html == long and r["page_id"] != 0
         assert r["record_type"] == ("revisit" if revisit else "response") and r["refers_to"] == (0 if revisit else None)
         assert bytes(r["payload"]) == (b"" if revisit else html.encode())
+    wide = spark.createDataFrame([(i % 5, "u", long, "x", i, "y") for i in range(300)], "page_id long, url string, html string, digest string, original long, payload string")
+    hot = warc.read_archives(warc.write_archives(wide, folder), folder).groupBy("page_id", "record_type", "refers_to").count().collect()
+    assert sorted((r["page_id"], r["record_type"], r["refers_to"], r["count"]) for r in hot) == [(0, "response", None, 60), *((i, "revisit", 0, 60) for i in range(1, 5))]
     some = warc.read_archives(index.where("page_id = 5"), folder).collect()
     assert [r["url"] for r in some] == ["u5"] and len(some[0]["payload"]) == 300_000
     assert warc.read_archives(warc.write_archives(table.limit(0), folder), folder).count() == 0
@@ -149,11 +179,47 @@ def test_negative_risk_is_held_up():
     assert quality.train(pos[:0], neg).score(neg)[0] == 0.5
 
 
+def test_risk_gradient_against_differences():
+    rng = np.random.default_rng(2)
+    x_p, x_u = rng.normal(0.5, 1, (40, 6)), rng.normal(0, 1, (60, 6))
+    for prior, sign in ((0.2, 1), (0.95, -1)):
+        theta = rng.normal(size=6) if sign > 0 else np.full(6, 0.4)
+        s = quality.sigmoid(x_u @ theta)
+        got = quality.pu_gradient(theta, x_p, prior, float(s.mean()), x_u.T @ (s * (1 - s)) / len(x_u))
+        plus, minus = quality.pu_risk(theta, x_p, x_u, prior)
+        assert (minus >= 0) == (sign > 0)
+        value = (lambda t: sum(quality.pu_risk(t, x_p, x_u, prior))) if sign > 0 else (lambda t: -quality.pu_risk(t, x_p, x_u, prior)[1])
+        want = [(value(theta + e) - value(theta - e)) / 2e-5 for e in 1e-5 * np.eye(6)]
+        assert np.allclose(got, want, atol=1e-6)
+
+
+def test_quality_does_not_depend_on_how_rows_are_dealt(spark):
+    docs, labels = common.table(spark, DATA, "documents"), common.table(spark, DATA, "labels")
+    seen = []
+    for parts in (1, 3, 8):
+        forms = common.pinned(quality.described(docs.repartition(parts)), "forms")
+        model = quality.fit(forms, labels)
+        seen.append((model.prior, {r["doc_id"]: r["score"] for r in quality.scores_of(forms, model).collect()}))
+    assert seen[0] == seen[1] == seen[2]
+    odd = "%$#@ " * 400 + "\n" * 900
+    z = np.abs(model.standard(quality.features(odd.encode())))
+    assert z.max() <= quality.CLIP and 0 < model.score(quality.features(odd.encode())) < 1
+
+
+def test_all_unlabelled_rows_enter_the_sums(spark):
+    docs = spark.createDataFrame([(i, "word " * (i % 7)) for i in range(500)] + [(3, "other"), (None, "x")], "doc_id long, text string")
+    forms = common.pinned(quality.described(docs), "forms")
+    held = [quality.features(t.encode()) for t in ["word " * (i % 7) for i in range(500)] + ["other", "x"]]
+    n, *rest = quality.summed(forms)(lambda x: quality.whole(np.hstack([np.ones((len(x), 1)), x]))) / quality.UNIT
+    assert n == 502 and np.allclose(rest, np.sum(held, axis=0), atol=1e-3)
+
+
 def test_toxicity_on_held_out_rows(spark, labelled):
     rows = {r["doc_id"]: r for r in toxicity.op10_toxicity(spark, LARGER).collect()}
     test = [(t, rows[i]["score"]) for i, _, _, _, t in labelled if t is not None and out_of_sight(i)]
     marks, scores = np.array([m for m, _ in test]), np.array([s for _, s in test])
-    assert area(marks, scores) > 0.97 and ((scores >= 0.5) == marks).mean() > 0.96  # about one toxic row in twenty has no toxic word
+    assert area(marks, scores) > 0.97 and ((scores >= 0.5) == marks).mean() > 0.97  # about one toxic row in twenty has no toxic word
+    assert (scores[marks == 1] >= 0.5).mean() > 0.85
 
 
 def test_ftrl_learns_neighbours_and_is_sparse():
@@ -167,6 +233,49 @@ def test_ftrl_learns_neighbours_and_is_sparse():
     assert 0 <= toxicity.score("", dense, model.bias) <= 1
 
 
+def test_ftrl_against_plain_coordinates():
+    """The same updates one coordinate at a time, with dictionaries."""
+    rng = np.random.default_rng(6)
+    rows = [np.unique(rng.integers(0, 40, 8)) for _ in range(80)]
+    labels = np.array([float(3 in r or 5 in r) for r in rows])
+    z, n, order = {}, {}, np.random.default_rng(3)
+
+    def weight(i):
+        past, free = z.get(i, 0.0), i == "bias"
+        if not free and abs(past) <= toxicity.L1:
+            return 0.0
+        shrunk = past if free else past - np.sign(past) * toxicity.L1
+        return -shrunk / ((toxicity.BETA + np.sqrt(n.get(i, 0.0))) / toxicity.ALPHA + (0.0 if free else toxicity.L2))
+
+    for _ in range(5):
+        for r in order.permutation(len(rows)):
+            names = [*rows[r].tolist(), "bias"]
+            held = {i: weight(i) for i in names}
+            g = (1 / (1 + np.exp(-sum(held.values()))) - labels[r]) * (toxicity.TOXIC if labels[r] else 1)
+            for i in names:
+                step = (np.sqrt(n.get(i, 0.0) + g * g) - np.sqrt(n.get(i, 0.0))) / toxicity.ALPHA
+                z[i], n[i] = z.get(i, 0.0) + g - step * held[i], n.get(i, 0.0) + g * g
+    model = toxicity.ftrl(rows, labels, passes=5)
+    want = {i: weight(i) for i in range(40) if weight(i)}
+    assert model.index.tolist() == sorted(want) and len(want) > 1
+    assert np.allclose(model.weight, [want[i] for i in sorted(want)]) and model.bias == pytest.approx(weight("bias"))
+
+
+def test_classifiers_on_long_and_repeated_rows(spark):
+    long = "you fool " + "the quiet river " * 200_000
+    rows = [(1, "a fine house"), (1, "a fine house"), (1, "other words"), (None, "a fine house"), (2, long), (3, long + " fool")] + [(i, "a fine house" if i % 2 else "you fool") for i in range(10, 40)]
+    docs = spark.createDataFrame([(i, t, "en" if (i or 0) % 3 else "de", 0.1) for i, t in rows], LINES).withColumn("form", F.lit("x")).withColumn("mark", F.lit(1))
+    labels = spark.createDataFrame([(i, i % 2, 1 - i % 2) for i in range(10, 40)], "doc_id long, quality int, toxic int")
+    forms = common.pinned(quality.described(docs), "forms")
+    quality_model = quality.fit(forms, labels)
+    for got in (quality.scored(docs, quality_model), toxicity.scored(docs, toxicity.fit(docs, labels)), langid.predicted(docs, langid.fit(docs))):
+        found = got.collect()
+        assert len(found) == len(rows)
+        same = {r["score"] for r in found if r["doc_id"] in (None, 11)}
+        assert len(same) == 1
+    assert quality.keep_quality(docs, quality_model).columns == docs.columns
+
+
 def test_language_on_held_out_rows(spark, labelled):
     rows = {r["doc_id"]: r for r in langid.op9_language_id(spark, LARGER).collect()}
     test = [(lang, rows[i]["lang_pred"]) for i, _, lang, _, _ in labelled if lang is not None and out_of_sight(i)]
@@ -247,12 +356,12 @@ def test_classifiers_on_awkward_rows(spark):
     assert langid.keep_language(docs, langid.fit(docs)).columns == docs.columns
     empty = docs.limit(0)
     assert langid.predicted(docs, langid.fit(empty)).where("lang_pred = 'und'").count() == len(lines)
-    for module in (quality, toxicity):
+    for module, read in ((quality, quality.described), (toxicity, lambda df: df)):
         for source in (docs, empty):
-            rows = module.scored(docs, module.fit(source, labels)).collect()
+            rows = module.scored(docs, module.fit(read(source), labels)).collect()
             assert len(rows) == len(lines) and all(0 <= r["score"] <= 1 for r in rows)
-        assert module.scored(empty, module.fit(docs, labels)).count() == 0
-    assert quality.keep_quality(docs, quality.fit(docs, labels)).columns == docs.columns
+        assert module.scored(empty, module.fit(read(docs), labels)).count() == 0
+    assert quality.keep_quality(docs, quality.fit(quality.described(docs), labels)).columns == docs.columns
 
 
 def test_sample_is_bounded_and_repeatable(spark):
@@ -283,17 +392,46 @@ def test_queries_equal_their_sql(spark, name, sql):
 
 
 def test_pipeline_equals_its_stages(spark):
+    """Each stage against a plain version of its decision on the stage's own input."""
     pipeline = importlib.import_module("corpus_pipeline")
     docs = common.table(spark, DATA, "documents")
-    kept = [docs.count()]
+    seen = {}
     for name, stage in pipeline.STAGES[:-1]:
-        columns = docs.columns
+        before = docs
         docs = common.pinned(stage(spark, docs, DATA), name)
-        assert docs.columns == columns
-        kept.append(docs.count())
-    assert kept == sorted(kept, reverse=True) and kept[-1] > 0.6 * kept[0]
-    texts = [r["text"] for r in docs.select("text").collect()]
-    assert len({t.lower() for t in texts}) == len(texts)
+        assert docs.columns == before.columns
+        assert docs.exceptAll(before).count() == 0
+        seen[name] = ({r["doc_id"]: r["text"] for r in before.collect()}, {r["doc_id"] for r in docs.collect()})
+    labels = common.table(spark, DATA, "labels")
+    first = common.table(spark, DATA, "documents")
+    model = quality.fit(common.pinned(quality.described(first), "forms"), labels)
+    texts, kept = seen["quality"]
+    assert kept == {i for i, t in texts.items() if model.score(quality.features((t or "").encode())) >= quality.CUT}
+    texts, kept = seen["language"]
+    crf = langid.fit(first.where(F.col("doc_id").isin(list(texts))))
+    told = dict(zip(texts, langid.document_scores(crf, list(texts.values()))))
+    assert kept == {i for i, (lang, share) in told.items() if lang != langid.UNKNOWN and share >= 0.35}
+    texts, kept = seen["exact_dedup"]
+    last = {}
+    for i in sorted(texts):
+        last["".join(c.lower() if c.isascii() else c for c in texts[i] or "")] = i
+    assert kept == set(last.values())
+    texts, kept = seen["near_dedup"]
+    ids = sorted(texts)
+    sets = {}
+    for i in ids:
+        words = (texts[i] or "").encode().lower().split()
+        sets[i] = {tuple(words[k : k + 5]) for k in range(max(1, len(words) - 4))} if words else set()
+    holders, root = {}, {i: i for i in ids}
+    for i in ids:
+        for s in sets[i]:
+            holders.setdefault(s, []).append(i)
+    pairs = {(a, b) for group in holders.values() for a, b in itertools.combinations(group, 2)}
+    for a, b in pairs | set(itertools.combinations([i for i in ids if not sets[i]], 2)):
+        if 9 * len(sets[a] & sets[b]) >= 4 * (len(sets[a]) + len(sets[b])):
+            low, high = sorted((root[a], root[b]))
+            root = {i: low if r == high else r for i, r in root.items()}
+    assert kept == {i for i in ids if root[i] == i}
     packed = pipeline.run(spark, DATA)
-    assert packed.select("doc_id").distinct().count() == kept[-1]
+    assert {r["doc_id"] for r in packed.select("doc_id").distinct().collect()} == kept
     assert pipeline.ORACLE_SQL is None

@@ -188,6 +188,36 @@ def test_exact_ties_nulls_and_hot_groups(spark):
     assert sorted((r["text"] or "").lower() for r in whole.collect()) == ["", "hot", "n", "s"]
 
 
+def test_exact_carries_any_column(spark):
+    names = "doc_id long, text string, key string, row long, digest string, digest_ string, winner long, copies long, _copies long, _n long, one long"
+    rows = [(i % 7, "t%d" % (i % 5), "k", i, "d", "e", 1, 2, 3, 4, 5) for i in range(40)] + [(9, None, None, None, None, None, None, None, None, None, None)] * 3
+    docs = spark.createDataFrame(rows, names)
+    kept = exact.keep_exact(docs)
+    assert kept.columns == docs.columns
+    got = kept.collect()
+    assert sorted((r["doc_id"], r["text"]) for r in got if r["text"]) == [(6, f"t{i}") for i in range(5)]
+    assert [r["key"] for r in got if r["text"] is None] == [None]
+    assert all(tuple(r) in rows for r in got)
+    marks = exact.exact_groups(docs).collect()
+    assert len(marks) == 43 and sum(r["kept"] for r in marks) == 6
+
+
+@pytest.mark.parametrize("heavy", [1, 256])
+def test_exact_does_not_depend_on_what_is_heavy(spark, monkeypatch, heavy):
+    monkeypatch.setattr(exact.heavy_winners, "__defaults__", (heavy, 4096))
+    texts = ["a"] * 30 + ["b"] * 20 + ["c", None]
+    rows = exact.exact_groups(docs_of(spark, texts)).collect()
+    assert sorted((r["doc_id"], r["group_size"]) for r in rows if r["kept"]) == [(29, 30), (49, 20), (50, 1), (51, 1)]
+
+
+def test_hot_fingerprints_are_joined_by_broadcast(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "HOT", 3)
+    texts = [None] * 40 + ["a b c d e f"] * 10 + awkward(random.Random(4))
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_groups(docs_of(spark, texts)).collect()}
+    fps = [plain_fingerprint(t, 4) for t in texts]
+    assert [got[i] for i in range(len(texts))] == plain_components(range(len(texts)), fps, 4)
+
+
 def test_bpe_equals_the_library(spark):
     from tokenizers import Tokenizer
 
@@ -238,14 +268,14 @@ def test_packing_is_whole_and_tight(spark):
     texts = [prose(rng, rng.randrange(1, 400)) for _ in range(150)] + [None, "", "x", " ".join(["word"] * 6000)]
     path = bpe.tokenizer_path("byte_bpe_50k.json")
     rows = packing.pack(docs_of(spark, texts), path).collect()
-    own = packing.loaded(path)
+    library = packing.loaded(path).library
     by_doc, by_sequence = {}, {}
     for r in rows:
         by_doc.setdefault(r["doc_id"], []).append(r)
         by_sequence.setdefault(r["sequence_id"], []).append(r)
     assert set(by_doc) == set(range(len(texts)))
     for i, text in enumerate(texts):
-        ids = own.encode(text or "") + np.array([1], dtype="<u4").tobytes()
+        ids = np.array([*library.encode(text or "", add_special_tokens=False).ids, 1], dtype="<u4").tobytes()
         at = 0
         for r in sorted(by_doc[i], key=lambda r: r["start"]):
             assert r["start"] == at and r["doc_tokens"] == len(ids) // 4
@@ -262,6 +292,29 @@ def test_packing_is_whole_and_tight(spark):
     tokens = sum(r["length"] for r in rows)
     assert len(by_sequence) <= tokens / 2048 * 1.03 + 1
     assert packing.pack(docs_of(spark, []), path).count() == 0
+    with pytest.raises(ValueError):
+        packing.pack(docs_of(spark, texts), path, window=0)
+
+
+@pytest.mark.parametrize("text", [" " * 1_200_000, "\n" * 1_200_000, "a" * 1_200_000, " \t" * 5000 + "x"])
+def test_byte_bpe_on_long_runs(text):
+    own = packing.loaded(bpe.tokenizer_path("byte_bpe_50k.json"))
+    want = own.library.encode(text, add_special_tokens=False).ids
+    assert np.frombuffer(own.encode(text), dtype="<u4").tolist() == want
+
+
+def test_packing_of_repeated_rows_and_null_keys(spark):
+    texts, ids = ["one two three", "one two three", "one two three", None, "\n" * 1_100_000], [4, 4, None, 6, 7]
+    rows = packing.pack(docs_of(spark, texts, ids), bpe.tokenizer_path("byte_bpe_50k.json")).collect()
+    assert sorted((str(r["doc_id"]), r["length"]) for r in rows if r["doc_id"] != 7) == [("4", 4), ("4", 4), ("6", 1), ("None", 4)]
+    slots = sorted((r["sequence_id"], r["offset"], r["length"]) for r in rows)
+    assert all(a[0] != b[0] or a[1] + a[2] == b[1] for a, b in zip(slots, slots[1:]))
+
+
+def test_bpe_repeats_repeated_rows(spark):
+    path = bpe.tokenizer_path("word_bpe_49k.json")
+    rows = bpe.encode_digests(docs_of(spark, ["a b", "a b", "a b"], [3, 3, None]), path).collect()
+    assert len(rows) == 3 and len({(r["n_tokens"], r["ids_sha256"]) for r in rows}) == 1
 
 
 @settings(max_examples=25, deadline=None)
