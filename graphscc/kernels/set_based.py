@@ -36,6 +36,8 @@ def set_based(
     dead = [False] * n
     met = [False] * n
     live = [False] * n  # only consulted where met is not tracked
+    held = [len(graph.post(v)) for v in range(n)] if store == "edges" else []  # out-edges of each set
+    pending = 0
     stack: list[int] = []
     run = SetBasedRun([-1] * n)
 
@@ -47,11 +49,12 @@ def set_based(
         return v
 
     def enter(v: int) -> list:
+        nonlocal pending
         met[v] = live[v] = True
         stack.append(v)
         if store == "edges":
-            held = sum(len(graph.post(u)) for u in range(n) if live[u]) if debug else len(graph.post(v))
-            run.pending_edges = max(run.pending_edges, held)
+            pending += held[v]
+            run.pending_edges = max(run.pending_edges, pending)
         return [v, graph.offsets[v]]
 
     for root in range(n) if roots is None else roots:
@@ -75,11 +78,15 @@ def set_based(
                         kept, gone = gone, kept
                     parent[gone] = kept
                     run.unites += 1
+                    if held:
+                        held[kept] += held[gone]
                 continue
             path.pop()
             if stack and stack[-1] == v:
                 stack.pop()
                 dead[find(v)] = True
+                if held:
+                    pending -= held[find(v)]
                 run.reported.append(find(v))
             if debug:
                 owners = {find(u) for u in range(n) if met[u] and not dead[find(u)]}

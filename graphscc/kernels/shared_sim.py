@@ -27,6 +27,7 @@ class SimResult:
     count: Counter
     workers: int
     max_stacks: list[int] = field(default_factory=list)
+    worker_steps: list[int] = field(default_factory=list)
 
     @property
     def unique(self) -> int:
@@ -47,7 +48,7 @@ class SimResult:
         share = (1 + self.reexploration) / self.workers
         return {
             "workers": self.workers, "vertices": self.unique, "reexploration": self.reexploration,
-            "share_per_worker": share, "bytes_per_vertex": self.bytes_per_vertex, **{n: int(self.count[n]) for n in names},
+            "makespan": max(self.worker_steps, default=0), "share_per_worker": share, "bytes_per_vertex": self.bytes_per_vertex, **{n: int(self.count[n]) for n in names},
         }
 
 
@@ -193,11 +194,13 @@ class Simulation:
 
     def run(self, limit: int = 50_000_000) -> SimResult:
         draw = random.Random(self.seed)
-        alive = [(self.partial if self.share == "partial" else self.private)(p) for p in range(self.p)]
+        alive = [(p, (self.partial if self.share == "partial" else self.private)(p)) for p in range(self.p)]
+        steps = [0] * self.p
         while alive:
             at = draw.randrange(len(alive))
+            steps[alive[at][0]] += 1
             try:
-                next(alive[at])
+                next(alive[at][1])
             except StopIteration:
                 alive.pop(at)
             self.count["steps"] += 1
@@ -213,7 +216,7 @@ class Simulation:
         else:
             sets = self.sets
         component = {v: least for members in sets for least in [min(members)] for v in members}
-        return SimResult(component, self.count, self.p, self.max_stacks)
+        return SimResult(component, self.count, self.p, self.max_stacks, steps)
 
 
 def shared_sim(post: Callable, roots: Iterable, workers: int = 2, seed: int = 1, limit: int = 50_000_000, **options) -> SimResult:

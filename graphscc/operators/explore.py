@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from graphscc.config import SccConfig
+from graphscc.kernels.low_link import low_link_search
 from graphscc.model import Graph
-from graphscc.operators.successors import Successors
-from graphscc.session import pinned
+from graphscc.operators.successors import FunctionSuccessors, Successors
+from graphscc.session import Grown, pinned
 
 
 @dataclass
@@ -29,7 +33,7 @@ def explore(
     max_vertices: int | None = None, keep_edges: bool = False, every: int = 0, stop_at: str | None = None,
     target: object = None, wanted: int = 1, cfg: SccConfig | None = None,
 ) -> Exploration:
-    """Breadth-first waves from `roots` (id), with state of one row per vertex.
+    """Breadth-first waves from `roots` (id), with state of one row per vertex, written once.
 
     `until` is a condition on `id`: the search ends after the wave that meets it. Edges are kept
     only on request. With `every` the components of the explored part are computed after that
@@ -39,8 +43,9 @@ def explore(
     unexplored.
     """
     keep = keep_edges or every > 0
-    front = pinned(roots.select("id").where("id is not null").distinct(), "front")
-    visited = pinned(front.withColumn("depth", F.lit(0)), "visited")
+    seen = Grown(roots.select("id").where("id is not null").distinct().withColumn("depth", F.lit(0)), "visited")
+    front, visited = seen.last.select("id"), seen.all()
+    kept: Grown | None = None
     edges: DataFrame | None = None
     waves, stopped = 0, False
     components: DataFrame | None = None
@@ -54,11 +59,14 @@ def explore(
         waves += 1
         step = post.of(front).select("src", "dst")
         if keep:
-            step = pinned(step.distinct(), "explored")
-            edges = step if edges is None else pinned(edges.unionByName(step), "explored")
+            if kept is None:
+                kept = Grown(step.distinct(), "explored")
+            else:
+                kept.add(step.distinct())
+            step, edges = kept.last, kept.all()
         found = step.select(F.col("dst").alias("id")).distinct().join(visited.select("id"), "id", "left_anti")
-        front = pinned(found, "front")
-        visited = pinned(visited.unionByName(front.withColumn("depth", F.lit(waves))), "visited")
+        seen.add(found.withColumn("depth", F.lit(waves)))
+        front, visited = seen.last.select("id"), seen.all()
         if every and waves % every == 0:
             components = prefix_components(edges, visited, front, cfg)
             if reached(components, edges, stop_at, target, wanted):
@@ -98,6 +106,24 @@ def reached(components: DataFrame, edges: DataFrame, stop_at: str | None, target
     return False
 
 
+def low_link_on_the_fly(roots: DataFrame, post: FunctionSuccessors) -> DataFrame:
+    """(vertex, component) of everything `roots` (id) reach, by low-link search in one task.
+
+    The sequential baseline: successors are asked for one vertex at a time, and nothing but the
+    vertices met is held. component is the least member.
+    """
+    kind = roots.schema["id"].dataType.simpleString()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        start = sorted({v for batch in batches for v in batch.column(0).to_pylist() if v is not None})
+        found = low_link_search(post.function, start)
+        rows = [(v, least) for members in found for least in [min(members)] for v in members]
+        yield pa.RecordBatch.from_pylist([{"vertex": v, "component": c} for v, c in rows], pa.schema([(n, batch_type) for n in ("vertex", "component")]))
+
+    batch_type = to_arrow_type(roots.schema["id"].dataType)
+    return roots.select("id").repartition(1).mapInArrow(run, f"vertex {kind}, component {kind}")
+
+
 def find_cycle(graph: Graph, accepting: DataFrame, cfg: SccConfig | None = None) -> DataFrame:
     """(vertex, component): accepting vertices (id) that lie on a cycle, a loop included."""
     from graphscc.plans.scc import scc

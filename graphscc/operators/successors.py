@@ -62,17 +62,20 @@ class RangeSuccessors:
 class PredicateSuccessors:
     """Successors given by any condition over columns s_* of the source and d_* of the target row.
 
-    `equal` names columns that must agree, so that the join has keys; without any, Spark plans
-    a nested loop, which is meant for small candidate sets.
+    `equal` names columns that must agree, so that the join has keys. Without any, every vertex
+    of the frontier is held against every row, which is refused beyond `most` such pairs.
     """
 
     facts: DataFrame
     condition: Column
     equal: Sequence[str] = ()
+    most: int = 100_000_000
 
     def of(self, frontier: DataFrame) -> DataFrame:
         s = self.facts.join(frontier.select("id"), "id", "left_semi").select(*[F.col(c).alias(f"s_{c}") for c in self.facts.columns])
         d = self.facts.select(*[F.col(c).alias(f"d_{c}") for c in self.facts.columns])
+        if not self.equal and (pairs := s.count() * d.count()) > self.most:
+            raise ValueError(f"{pairs} pairs of rows without a common column; name one in `equal`, or raise `most` above {self.most}")
         on = self.condition
         for c in self.equal:
             on = on & (F.col(f"s_{c}") == F.col(f"d_{c}"))

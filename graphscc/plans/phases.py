@@ -12,45 +12,45 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphscc.config import SccConfig
-from graphscc.kernels.arrays import Adjacency
-from graphscc.kernels.set_based import set_based
-from graphscc.session import pinned
+from graphscc.kernels.block import settle
+from graphscc.session import Grown, counted, pinned
 
 STAR = "node long, root long"
+CHANGE = "node long, root long, dead boolean"
 
 
 def ends(edges: DataFrame) -> DataFrame:
     return edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
 
 
-def retire(edges: DataFrame, steps: int, sources: bool) -> tuple[DataFrame, int]:
+def retire(edges: DataFrame, steps: int, sources: bool, live: int | None = None) -> tuple[DataFrame, int]:
     """Drop edges into supernodes without live out-edges, and, if all edges are known, out of
     supernodes without live in-edges, at most `steps` times. Those supernodes are complete.
     """
-    live = edges.count()
+    live = edges.count() if live is None else live
     for _ in range(steps):
         left = edges.join(edges.select(F.col("src").alias("dst")).distinct(), "dst", "left_semi")
         if sources:
             left = left.join(edges.select(F.col("dst").alias("src")).distinct(), "src", "left_semi")
-        left = pinned(left.select("src", "dst"), "live")
-        now = left.count()
+        left, now = counted(left.select(*edges.columns), "live")
         if now == live:
             break
         edges, live = left, now
+        if not live:
+            break
     return edges, live
 
 
 def stars_of(src: np.ndarray, dst: np.ndarray) -> pa.RecordBatch:
     """Components of one block's edges as stars, by the set-based kernel."""
-    graph = Adjacency(src, dst)
-    labels = np.array(set_based(graph).labels, dtype=np.int64)
-    tied = np.flatnonzero(labels != np.arange(graph.n))
-    columns = [graph.keys[tied].astype(np.int64), graph.keys[labels[tied]].astype(np.int64)]
-    return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["node", "root"])
+    found = settle(src, dst)
+    tied = found.node != found.root
+    columns = [pa.array(found.node[tied].astype(np.int64)), pa.array(found.root[tied].astype(np.int64))]
+    return pa.RecordBatch.from_arrays(columns, ["node", "root"])
 
 
 def finish(edges: DataFrame) -> DataFrame:
@@ -64,51 +64,38 @@ def finish(edges: DataFrame) -> DataFrame:
     return edges.select("src", "dst").repartition(1).mapInArrow(run, STAR)
 
 
-def local_workers(edges: DataFrame, live: int, cfg: SccConfig, turn: int) -> DataFrame:
-    """Stars that tasks find on blocks of the graph.
+def local_workers(edges: DataFrame, blocks: int, seed: int | None) -> DataFrame:
+    """Changes (node, root, dead) that tasks find, each on one of `blocks` parts of the graph.
 
-    While few blocks hold the graph, vertices are dealt to blocks at random, anew each round.
-    With many blocks hardly any edge would stay inside, so edges are laid out by their lesser
-    end and each task works on stretches of `worker_edges`: ids that lie close share a block.
+    Every edge is sent to the places of both its ends, so a block has all edges of the vertices
+    it owns, and no vertex is owned twice. Without `seed` vertices are ranged by id, so ids that
+    lie close share a block; with it they are dealt at random. Within a vertex, edges are ranged by
+    the other end: a hub's edges may fill many blocks, and then none owns it in this round.
     """
-    blocks = max(1, math.ceil(live / cfg.worker_edges))
-    if blocks <= 16:
-        place = lambda end: F.pmod(F.xxhash64(F.lit(cfg.seed + turn), F.col(end)), F.lit(blocks))
-        inside = edges.withColumn("block", place("src")).where(F.col("block") == place("dst"))
-
-        def solve(table: pa.Table) -> pa.Table:
-            batch = stars_of(table.column("src").to_numpy(), table.column("dst").to_numpy())
-            return pa.Table.from_batches([batch])
-
-        return inside.groupBy("block").applyInArrow(solve, STAR)
-    laid = edges.withColumn("low", F.least("src", "dst")).repartitionByRange("low").sortWithinPartitions("low")
+    place = F.col if seed is None else (lambda end: F.xxhash64(F.lit(seed), F.col(end)))
+    ends = [F.struct(place(e).alias("at"), F.lit(e == "src").alias("tail"), place(o).alias("far")) for e, o in (("src", "dst"), ("dst", "src"))]
+    laid = edges.select("src", "dst").repartition(1)
+    if blocks > 1:
+        sent = edges.select("src", "dst", F.explode(F.array(*ends)).alias("place")).select("src", "dst", "place.*")
+        laid = sent.repartitionByRange(blocks, "at", "far").drop("far")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        used = pa.array([], pa.int64())
-        for batch in [*batches, None]:
-            if batch is not None:
-                held.append(batch)
-            if held and (batch is None or sum(b.num_rows for b in held) >= cfg.worker_edges):
-                src, dst = (np.concatenate([np.asarray(b.column(i)) for b in held]) for i in (0, 1))
-                held = []
-                if len(used):  # a vertex that an earlier stretch merged waits for the next round
-                    taken = np.asarray(used)
-                    free = ~(np.isin(src, taken) | np.isin(dst, taken))
-                    src, dst = src[free], dst[free]
-                found = stars_of(src, dst)
-                used = pa.concat_arrays([used, found.column(0), found.column(1)])
-                yield found
+        held = [[c.to_numpy(zero_copy_only=False) for c in batch.columns] for batch in batches if batch.num_rows]
+        if held:
+            found = settle(*(np.concatenate(c) for c in zip(*held)))
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (found.node, found.root, found.dead)], ["node", "root", "dead"])
 
-    return disjoint(laid.select("src", "dst").mapInArrow(run, STAR))
+    return laid.mapInArrow(run, CHANGE)
 
 
-def disjoint(stars: DataFrame) -> DataFrame:
-    """Stars of different tasks may share vertices; they are joined into one star per set."""
-    from graphscc.operators.undirected import star_components
-
-    joined = star_components(pinned(stars, "stars"), lambda df: pinned(df, "stars"))
-    return joined.where("node <> root")
+def settled(edges: DataFrame, changes: DataFrame) -> DataFrame:
+    """Edges after `changes`: dead ends dropped, both ends relabelled, loops and repeats dropped."""
+    tail = changes.select(F.col("node").alias("src"), F.col("root").alias("s"), F.col("dead").alias("gone_s"))
+    head = changes.select(F.col("node").alias("dst"), F.col("root").alias("d"), F.col("dead").alias("gone_d"))
+    moved = edges.join(tail, "src", "left").join(head, "dst", "left")
+    moved = moved.where(~F.coalesce("gone_s", F.lit(False)) & ~F.coalesce("gone_d", F.lit(False)))
+    moved = moved.select(F.coalesce("s", "src").alias("src"), F.coalesce("d", "dst").alias("dst"))
+    return moved.where("src <> dst").distinct()
 
 
 def random_walks(edges: DataFrame, live: int, cfg: SccConfig, turn: int) -> tuple[DataFrame, DataFrame]:
@@ -153,7 +140,8 @@ def pivot_closure(edges: DataFrame, weights: DataFrame | None, cfg: SccConfig, t
 
     Each supernode learns the highest priority that reaches it, its colour. Who keeps its own
     is a pivot; what reaches the pivot inside its colour is the pivot's component. Edges between
-    colours connect different components and go too. mode 'single' uses one pivot only.
+    colours connect different components and go too. mode 'single' uses one pivot only. A wave
+    writes the supernodes that it changed, never the others.
     """
     every = ends(edges)
     rank = F.xxhash64(F.lit(cfg.seed + turn), F.col("id"))
@@ -165,51 +153,33 @@ def pivot_closure(edges: DataFrame, weights: DataFrame | None, cfg: SccConfig, t
     nodes = every.select("id", mark.alias("c"))
     if cfg.pivot_mode == "single":
         best = nodes.agg(F.max("c").alias("c")).first()["c"]["id"]
-        none = F.struct(F.lit(-1).cast("long").alias("w"), F.lit(0).cast("long").alias("h"), F.lit(None).cast("long").alias("id"))
-        first = F.col("id") == F.lit(best)
-        nodes = nodes.select("id", F.when(first, F.col("c")).otherwise(none).alias("c"), first.alias("new"))
-    else:
-        nodes = nodes.withColumn("new", F.lit(True))
-    nodes, waves = pinned(nodes, "colour"), 0
-
-    def coloured(now: DataFrame) -> DataFrame:
-        sent = now.where("new").join(edges, F.col("id") == F.col("src")).groupBy("dst").agg(F.max("c").alias("got"))
-        met = now.join(sent, F.col("id") == F.col("dst"), "left")
-        better = F.coalesce(F.col("got") > F.col("c"), F.lit(False))
-        return met.select("id", F.when(better, F.col("got")).otherwise(F.col("c")).alias("c"), better.alias("new"))
-
+        nodes = nodes.where(F.col("id") == F.lit(best))
+    colours, waves = Grown(nodes, "colour"), 0
     while True:
-        for _ in range(cfg.waves):
-            nodes = coloured(nodes)
-        nodes, waves = pinned(nodes, "colour"), waves + cfg.waves
-        if not nodes.where("new").take(1):
+        sent = colours.last.join(edges, F.col("id") == F.col("src")).groupBy(F.col("dst").alias("id")).agg(F.max("c").alias("got"))
+        known = colours.all().groupBy("id").agg(F.max("c").alias("c"))
+        better = sent.join(known, "id", "left").where("c is null or got > c").select("id", F.col("got").alias("c"))
+        waves += 1
+        if not colours.add(better):
             break
-    slim = nodes.select("id", F.col("c.id").alias("colour"))
+    slim = pinned(colours.all().groupBy("id").agg(F.max("c").alias("c")).select("id", F.col("c.id").alias("colour")), "coloured")
     tails = slim.select(F.col("id").alias("src"), F.col("colour").alias("a"))
     heads = slim.select(F.col("id").alias("dst"), F.col("colour").alias("b"))
-    within = edges.join(tails, "src").join(heads, "dst").where(F.col("a").eqNullSafe(F.col("b")))
+    within = edges.join(tails, "src", "left").join(heads, "dst", "left").where(F.col("a").eqNullSafe(F.col("b")))
     within = pinned(within.select("src", "dst", "a"), "within")
     own = within.where("a is not null").select("src", "dst")
-    back = pinned(slim.where("id = colour").select("id", F.lit(True).alias("new"), F.col("colour").alias("root")), "back")
-
-    def backward(now: DataFrame) -> DataFrame:
-        found = own.join(now.where("new"), F.col("dst") == F.col("id")).select(F.col("src").alias("id"), "root").distinct()
-        found = found.join(now.select("id"), "id", "left_anti")
-        old = now.select("id", F.lit(False).alias("new"), "root")
-        return old.unionByName(found.select("id", F.lit(True).alias("new"), "root"))
-
+    back = Grown(slim.where("id = colour").select("id", F.col("colour").alias("root")), "back")
     while True:
-        for _ in range(cfg.waves):
-            back = backward(back)
-        back, waves = pinned(back, "back"), waves + cfg.waves
-        if not back.where("new").take(1):
+        found = own.join(back.last, F.col("dst") == F.col("id")).select(F.col("src").alias("id"), "root").distinct()
+        waves += 1
+        if not back.add(found.join(back.all().select("id"), "id", "left_anti")):
             break
-    stars = pinned(back.where("id <> root").select(F.col("id").alias("node"), "root"), "stars")
-    closed = back.select("id")
+    stars = pinned(back.all().where("id <> root").select(F.col("id").alias("node"), "root"), "stars")
+    closed = back.all().select("id")
     left = within.join(closed, F.col("src") == F.col("id"), "left_anti").join(closed, F.col("dst") == F.col("id"), "left_anti")
     if not cfg.retire_pivots:
         left = contract(edges, stars)
-    return stars, pinned(left.select("src", "dst"), "live"), waves
+    return stars, left.select("src", "dst"), waves
 
 
 def contract(edges: DataFrame, stars: DataFrame) -> DataFrame:
@@ -222,14 +192,14 @@ def contract(edges: DataFrame, stars: DataFrame) -> DataFrame:
 
 
 def relinked(stars: DataFrame, weights: DataFrame | None, link: str) -> DataFrame:
-    """The same sets with the heaviest member, then the largest id, as root ('index': largest id)."""
+    """The same sets with the heaviest member, then the least id, as root; 'index' leaves them as they are."""
+    if link == "index" or weights is None:
+        return stars
     members = stars.select(F.col("root").alias("set"), F.col("node").alias("id"))
     members = members.unionByName(stars.select(F.col("root").alias("set"), F.col("root").alias("id")).distinct())
-    score: Column = F.struct(F.lit(1).cast("long").alias("w"), F.col("id").alias("i"))
-    if weights is not None and link == "size":
-        members = members.join(weights, "id", "left")
-        score = F.struct(F.coalesce("w", F.lit(1).cast("long")).alias("w"), F.col("id").alias("i"))
-    heads = members.groupBy("set").agg(F.max(score).alias("head")).select("set", F.col("head.i").alias("head"))
+    members = members.join(weights, "id", "left")
+    score = F.struct((-F.coalesce("w", F.lit(1).cast("long"))).alias("w"), F.col("id").alias("i"))
+    heads = members.groupBy("set").agg(F.min(score).alias("head")).select("set", F.col("head.i").alias("head"))
     moved = members.join(heads, "set").where("id <> head")
     return moved.select(F.col("id").alias("node"), F.col("head").alias("root"))
 
@@ -249,11 +219,13 @@ def weighed(weights: DataFrame | None, stars: DataFrame) -> DataFrame:
 def composed(logs: list[DataFrame]) -> DataFrame | None:
     """One table (node, root) of all merges with final roots, oldest logs joined last."""
     total: DataFrame | None = None
-    for log in reversed(logs):
+    for n, log in enumerate(reversed(logs)):
         if total is None:
             total = log
             continue
         later = total.select(F.col("node").alias("root"), F.col("root").alias("far"))
         moved = log.join(later, "root", "left").select("node", F.coalesce("far", "root").alias("root"))
-        total = pinned(moved.unionByName(total), "merges")
+        total = moved.unionByName(total)
+        if n % 3 == 0:
+            total = pinned(total, "merges")
     return total

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -15,84 +17,120 @@ from graphscc.kernels.set_based import set_based
 from graphscc.kernels.shared_sim import shared_sim
 from graphscc.model import Graph, SccResult
 from graphscc.plans import baselines, phases
-from graphscc.session import pinned
+from graphscc.session import counted, pinned
 
 
-def shared_partial(edges: DataFrame, cfg: SccConfig, closure: bool = True) -> tuple[list[DataFrame], list[dict]]:
+def shared_partial(edges: DataFrame, cfg: SccConfig) -> tuple[list[DataFrame], list[dict]]:
     """Merge logs and round records of partial sharing in rounds.
 
-    A round retires complete supernodes, lets local workers and random walks merge cycles,
-    closes pivots where that merged too little, and contracts. One task ends the job once the
-    live graph is small. With closure=False only whole components found by local workers count
-    and the rest goes to the final task: the completed-sharing baseline.
+    In a round, workers settle their blocks of the graph; what they merge or finish is shared by
+    contraction before anyone goes on. Ids in their own order and ids dealt
+    at random take turns. Where that settles too little, random walks merge cycles of single
+    successors and pivots close whole components. Every step leaves a smaller graph behind, and
+    one block is the last.
     """
     logs: list[DataFrame] = []
     rounds: list[dict] = []
     weights: DataFrame | None = None
+    weighs = cfg.link == "size" or cfg.priority == "weight"
+    live = edges.count()
+    worker_edges = max(1, min(cfg.worker_edges, -(-live // cfg.least_blocks)))
 
-    def merge(stars: DataFrame, now: DataFrame, keep: DataFrame | None = None) -> DataFrame:
+    def log(stars: DataFrame) -> None:
         nonlocal weights
-        stars = pinned(phases.relinked(stars, weights, cfg.link), "stars")
         logs.append(stars)
-        weights = pinned(phases.weighed(weights, stars), "weights")
-        return pinned(phases.contract(now, stars), "live") if keep is None else keep
+        if weighs:
+            weights = pinned(phases.weighed(weights, stars), "weights")
 
-    live = edges.count()
     for turn in range(cfg.max_rounds):
-        if live > cfg.finish_edges:
-            edges, live = phases.retire(edges, cfg.trim_steps, cfg.trim_sources)
-        record = {"round": turn, "edges": live, "merged": 0, "waves": 0}
-        rounds.append(record)
         if live == 0:
             return logs, rounds
         if live <= cfg.finish_edges:
+            rounds.append({"round": turn, "edges": live, "blocks": 1, "merged": 0, "dead": 0, "waves": 0})
             logs.append(pinned(phases.finish(edges), "stars"))
             return logs, rounds
-        vertices = phases.ends(edges).count()
-        found = 0
+        blocks = -(-live // worker_edges)
+        record = {"round": turn, "edges": live, "blocks": blocks, "merged": 0, "dead": 0, "waves": 0}
+        rounds.append(record)
+        before = live
         if cfg.local_workers:
-            stars = pinned(phases.local_workers(edges, live, cfg, turn), "stars")
-            found += (merged := stars.count())
-            if merged:
-                edges = merge(stars, edges)
-        cyclic = True
-        if cfg.random_walks:
+            seed = None if turn % 2 == 0 else cfg.seed + turn
+            edges, live = share(edges, live, blocks, seed, record, log, weights, cfg)
+        else:
+            edges, live = phases.retire(edges, cfg.trim_steps, cfg.trim_sources, live)
+        if live == 0 or live <= cfg.finish_edges or before - live >= cfg.delta * before:
+            continue
+        vertices = phases.ends(edges).count()
+        if cfg.random_walks and live <= cfg.walk_degree * vertices:
             stars, gone = phases.random_walks(edges, live, cfg, turn)
-            merged = stars.count()
-            cyclic = merged > 0
-            found += merged
-            if cfg.chain_retire and gone.take(1):
-                edges = edges.join(gone, F.col("dst") == F.col("id"), "left_anti")
-                edges = pinned(edges.join(gone, F.col("src") == F.col("id"), "left_anti"), "live")
-            if merged:
-                edges = merge(stars, edges)
-        record["merged"] = found
-        if closure and cfg.pivot_closure and cyclic and found < cfg.delta * vertices:
-            stars, left, record["waves"] = phases.pivot_closure(edges, weights, cfg, turn)
-            if cfg.retire_pivots:
-                logs.append(stars)
-                edges = left
-            else:
-                edges = merge(stars, edges)
-        elif not closure and not found:
-            logs.append(pinned(phases.finish(edges), "stars"))
-            return logs, rounds
+            if cfg.chain_retire:
+                edges = edges.join(gone, F.col("dst") == F.col("id"), "left_anti").join(gone, F.col("src") == F.col("id"), "left_anti")
+            stars = pinned(phases.relinked(stars, weights, cfg.link), "stars")
+            walked = stars.count()
+            if walked:
+                log(stars)
+            record["merged"] += walked
+            edges, live = counted(phases.contract(edges, stars), "live")
+        if cfg.pivot_closure and live and before - live < cfg.delta * before:
+            stars, left, waves = phases.pivot_closure(edges, weights, cfg, turn)
+            log(stars)
+            edges, live = counted(left, "live")
+            record["waves"] += waves
     raise RuntimeError(f"not decomposed in {cfg.max_rounds} rounds")
 
 
+def share(edges: DataFrame, live: int, blocks: int, seed: int | None, record: dict, log, weights, cfg: SccConfig, partial: bool = True) -> tuple[DataFrame, int]:
+    """One pass of the local workers and the contraction that makes it known to all.
+
+    Without `partial` only complete components are made known.
+    """
+    changes = phases.local_workers(edges, blocks, seed)
+    changes, told = counted(changes if partial else changes.where("dead"), "changes")
+    if not told:
+        return edges, live
+    merges = changes.where("node <> root").select("node", "root")
+    if cfg.link == "size" and weights is not None:
+        named = pinned(phases.relinked(merges.select("node", "root"), weights, "size"), "stars")
+        ends = changes.where("dead").select(F.col("node").alias("n"))
+        late = named.join(ends, F.col("node") == F.col("n"), "left").select("node", "root", F.col("n").isNotNull().alias("dead"))
+        alone = changes.where("dead and node = root").join(named.select("node"), "node", "left_anti")
+        changes, merges = pinned(late.unionByName(alone), "changes"), named
+    edges, now = counted(phases.settled(edges, changes), "live")
+    sums = changes.agg(F.count_if(F.expr("node <> root")).alias("m"), F.count_if(F.col("dead")).alias("d")).first()
+    record["merged"] += sums["m"]
+    record["dead"] += sums["d"]
+    if sums["m"]:
+        log(merges)
+    return edges, now
+
+
 def completed_share(edges: DataFrame, cfg: SccConfig) -> tuple[list[DataFrame], list[dict]]:
-    """Only complete components are shared: retire until nothing more dies, then one task does the rest.
+    """Only complete components are shared: workers settle blocks as long as they finish any, then one task does the rest.
 
     A graph of one giant component gets no help from it, which is what the baseline is for.
     """
-    rounds = []
+    logs: list[DataFrame] = []
+    rounds: list[dict] = []
+    live = edges.count()
+    worker_edges = max(1, min(cfg.worker_edges, -(-live // cfg.least_blocks)))
     for turn in range(cfg.max_rounds):
-        before = edges.count()
-        edges, live = phases.retire(edges, cfg.trim_steps, cfg.trim_sources)
-        rounds.append({"round": turn, "edges": live})
-        if live == before:
+        record = {"round": turn, "edges": live, "blocks": -(-live // worker_edges), "merged": 0, "dead": 0, "waves": 0}
+        rounds.append(record)
+        before = live
+        seed = None if turn % 2 == 0 else cfg.seed + turn
+        if live:
+            edges, live = share(edges, live, -(-live // worker_edges), seed, record, logs.append, None, cfg, partial=False)
+        if not live:
+            return logs, rounds
+        if before - live < 0.01 * before:
             break
-    return ([pinned(phases.finish(edges), "stars")] if live else []), rounds
+    bounded(live, cfg, "the part that no worker could complete")
+    return [*logs, pinned(phases.finish(edges), "stars")], rounds
+
+
+def bounded(edges: int, cfg: SccConfig, what: str) -> None:
+    if edges > cfg.task_edges:
+        raise ValueError(f"{what} has {edges} edges, more than the {cfg.task_edges} that one task accepts (task_edges)")
 
 
 def one_task(edges: DataFrame, method: str, options: dict) -> DataFrame:
@@ -144,11 +182,12 @@ def scc(graph: Graph, method: str = "shared_partial", cfg: SccConfig | None = No
     rounds: list[dict] = []
     if method in ("shared_partial", "auto"):
         if method == "auto":
-            cfg = SccConfig(**{**cfg.__dict__, "local_workers": False, "random_walks": False})
+            cfg = replace(cfg, local_workers=False, random_walks=False)
         logs, rounds = shared_partial(coded.edges, cfg)
     elif method == "completed_share":
         logs, rounds = completed_share(coded.edges, cfg)
     elif method in ("low_link", "set_based", "shared_sim"):
+        bounded(coded.edges.count(), cfg, "the graph")
         logs = [one_task(coded.edges, method, options)]
     elif method in ("forward_backward", "fb_regions", "colouring", "closure"):
         logs, rounds = getattr(baselines, method)(coded.edges, cfg, **options)

@@ -16,8 +16,8 @@ from graphscc.functions import measures
 from graphscc.kernels.shared_sim import shared_sim
 from graphscc.model import Graph
 from graphscc.operators import derive
-from graphscc.operators.explore import explore, find_cycle
-from graphscc.operators.successors import ExprSuccessors, RangeSuccessors, TableSuccessors
+from graphscc.operators.explore import explore, find_cycle, low_link_on_the_fly
+from graphscc.operators.successors import ExprSuccessors, FunctionSuccessors, RangeSuccessors, TableSuccessors
 from graphscc.plans.scc import scc, scc_grouped
 from graphscc.queries.oracles import closure_sql, grouped_scc_sql, scc_sql
 from graphscc.session import pinned, shared_dir
@@ -30,9 +30,10 @@ Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 
-# Rounds to the end, without the final task, on the small tables.
-ROUNDS = SccConfig(finish_edges=0, worker_edges=2_000)
-WALKS = replace(ROUNDS, local_workers=False)
+# Rounds to the end on the small tables: sixteen blocks at first, no final task.
+ROUNDS = SccConfig(finish_edges=0)
+WALKS = replace(ROUNDS, local_workers=False, walk_degree=float("inf"))
+FINISH = SccConfig(finish_edges=100_000_000)
 
 
 def add(name: str, query: Query, oracle: str | None = None) -> None:
@@ -49,6 +50,19 @@ def components(name: str, method: str = "shared_partial", cfg: SccConfig | None
     return lambda spark, d: scc(graph_of(name)(spark, d), method, cfg, **options).components
 
 
+def shared_components(name: str, cfg: SccConfig = ROUNDS) -> Query:
+    """Components by partial sharing in rounds; fails if the graph was not cut into blocks."""
+
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        result = scc(graph_of(name)(spark, d), cfg=cfg)
+        first = result.rounds[0] if result.rounds else {"edges": 0, "blocks": 0}
+        if first["edges"] > 1 and first["blocks"] < 2:
+            raise AssertionError(f"{name} was not shared among workers: {first}")
+        return result.components
+
+    return query
+
+
 def with_components(name: str, then: Callable[[Graph, DataFrame], DataFrame]) -> Query:
     def query(spark: SparkSession, d: str) -> DataFrame:
         graph = graph_of(name)(spark, d)
@@ -117,9 +131,13 @@ SHARED = (
 )
 for _name in SHARED:
     # a closure of a giant component of 10^3 vertices has 10^6 pairs, which DuckDB holds; longer chains are bounded by depth
-    add(f"scc_shared_{_name}", components(_name), scc_sql(BUILDER_SQL[_name]))
+    add(f"scc_shared_{_name}", shared_components(_name), scc_sql(BUILDER_SQL[_name]))
+for _name in ("basket", "trade", "doc_bigram"):  # closures of these are out of SQL's reach; tests hold them against low-link search
+    add(f"scc_shared_{_name}", shared_components(_name))
+for _name in ("trade_sparse", "cust_part", "event_state"):
+    add(f"scc_finish_{_name}", components(_name, cfg=FINISH), scc_sql(BUILDER_SQL[_name]))
 for _name in ("basket_sparse", "trade_sparse", "dialogue", "nation_trade"):
-    add(f"scc_rounds_{_name}", components(_name, cfg=ROUNDS), scc_sql(BUILDER_SQL[_name]))
+    add(f"scc_rounds_{_name}", shared_components(_name, replace(ROUNDS, least_blocks=4, priority="weight")), scc_sql(BUILDER_SQL[_name]))
 add("scc_walks_trade_sparse", components("trade_sparse", cfg=WALKS), scc_sql(_E))
 add("scc_rounds_timeline", components("timeline", cfg=WALKS), scc_sql(BUILDER_SQL["timeline"]))
 add("scc_single_pivot_basket_sparse", components("basket_sparse", cfg=replace(WALKS, pivot_mode="single")), scc_sql(_S))
@@ -154,7 +172,7 @@ add("scc_closure_nation_trade", components("nation_trade", "closure"), scc_sql(B
 for _order in ("fixed", "random", "rotate"):
     add(f"scc_order_{_order}", components("trade_sparse", "shared_sim", workers=4, order=_order), scc_sql(_E))
 for _link in ("size", "index"):
-    add(f"scc_link_{_link}", components("trade_sparse", cfg=replace(ROUNDS, link=_link)), scc_sql(_E))
+    add(f"scc_link_{_link}", shared_components("dialogue", replace(ROUNDS, link=_link)), scc_sql(BUILDER_SQL["dialogue"]))
 _ROOTED = f"SELECT e.src, e.dst FROM ({_E}) e WHERE e.src IN (SELECT id FROM ({_LEVELS}))"
 add("scc_rooted", lambda s, d: (g := graph_of("trade_sparse")(s, d)) and scc(g, roots=least_source(g)).components, scc_sql(_ROOTED))
 
@@ -206,6 +224,19 @@ add("otf_scc_key_map", lambda s, d: explore(one(s), TableSuccessors(BUILDERS["ke
     scc_sql(f"{_REACHED} SELECT src, dst FROM e WHERE src IN (SELECT id FROM r)"))
 
 
+_MODULAR_SQL = f"""
+    WITH RECURSIVE r(id) AS (SELECT 1::BIGINT UNION SELECT unnest([id * 2 % {_MODULO}, (id * 3 + 1) % {_MODULO}]) FROM r)
+    SELECT DISTINCT id AS src, unnest([id * 2 % {_MODULO}, (id * 3 + 1) % {_MODULO}]) AS dst FROM r"""
+
+
+def low_link_modular(spark: SparkSession, d: str) -> DataFrame:
+    n = max(1, table(spark, d, "part").count())
+    return low_link_on_the_fly(one(spark), FunctionSuccessors(lambda v: (v * 2 % n, (v * 3 + 1) % n)))
+
+
+add("otf_low_link_expr", low_link_modular, scc_sql(_MODULAR_SQL))
+
+
 def scc_of_vertex(spark: SparkSession, d: str) -> DataFrame:
     graph = graph_of("trade_sparse")(spark, d)
     root = least_source(graph)
@@ -218,9 +249,7 @@ def scc_of_vertex(spark: SparkSession, d: str) -> DataFrame:
 add("otf_scc_of_vertex", scc_of_vertex, f"""
     WITH c AS ({scc_sql(_E)}) SELECT vertex, component FROM c WHERE component =
     (SELECT component FROM c WHERE vertex = (SELECT min(src) FROM ({_E})))""")
-add("otf_scc_expr", lambda s, d: explore(one(s), modular(s, d), every=50).components.select("vertex", "component"), scc_sql(f"""
-    WITH RECURSIVE r(id) AS (SELECT 1::BIGINT UNION SELECT unnest([id * 2 % {_MODULO}, (id * 3 + 1) % {_MODULO}]) FROM r)
-    SELECT DISTINCT id AS src, unnest([id * 2 % {_MODULO}, (id * 3 + 1) % {_MODULO}]) AS dst FROM r"""))
+add("otf_scc_expr", lambda s, d: explore(one(s), modular(s, d), every=50).components.select("vertex", "component"), scc_sql(_MODULAR_SQL))
 
 
 def first_cycle(spark: SparkSession, d: str) -> DataFrame:
@@ -292,10 +321,10 @@ add("edge_union_and_difference", lambda s, d: (g := graph_of("trade_sparse")(s,
 # Synthetic graphs against their closed forms.
 
 
-def profile_of(edges: Callable[[SparkSession], DataFrame], rooted: bool = True) -> Query:
+def profile_of(edges: Callable[[SparkSession], DataFrame], rooted: bool = True, cfg: SccConfig | None = None) -> Query:
     def query(spark: SparkSession, _: str) -> DataFrame:
         graph = Graph(pinned(edges(spark), "synth"))
-        return derive.graph_profile(graph, pinned(scc(graph).components, "components"), one(spark, 0) if rooted else None)
+        return derive.graph_profile(graph, pinned(scc(graph, cfg=cfg).components, "components"), one(spark, 0) if rooted else None)
 
     return query
 
@@ -312,6 +341,19 @@ add("synth_tree", profile_of(lambda s: synth.product(s, [("tree", 9)])), form_sq
 add("synth_cycle", profile_of(lambda s: synth.product(s, [("cycle", 1000)]), False), form_sql({"vertices": 1000, "edges": 1000, "sccs": 1, "largest": 1000}))
 add("synth_line", profile_of(lambda s: synth.product(s, [("line", 1000)]), False), form_sql({"vertices": 1000, "edges": 999, "sccs": 1000, "largest": 1}))
 add("synth_cliques", profile_of(lambda s: synth.cliques(s, 6, 20), False), form_sql({"vertices": 120, "edges": 6 * 20 * 19 + 5, "sccs": 6, "largest": 20}))
+# Published instances at their published sizes, in rounds.
+for _kind, _x, _y in (("cycle2_tree", 5, 16), ("line2_cycle2", 200, 10)):
+    _form = getattr(synth, f"{_kind}_profile")(_x, _y)
+    add(f"synth_{_kind}_{_x}_{_y}", profile_of(lambda s, k=_kind, x=_x, y=_y: getattr(synth, k)(s, x, y), False, ROUNDS), form_sql({k: v for k, v in _form.items() if k != "depth"}))
+
+
+def materialized(spark: SparkSession, _: str) -> DataFrame:
+    """Profile of an implicit graph that was explored, stored as an edge table and given to an offline method."""
+    graph = synth.implicit_product(spark, [("cycle", 6), ("cycle", 6), ("tree", 2)]).materialize(f"{shared_dir(spark)}/stored-{uuid.uuid4().hex}")
+    return derive.graph_profile(graph, pinned(scc(graph, "set_based").components, "components"), one(spark, 0))
+
+
+add("synth_materialized", materialized, form_sql(synth.cycle2_tree_profile(6, 2)))
 add("synth_uniform", profile_of(lambda s: synth.uniform(s, 2000, 8000), False))
 add("synth_rmat", profile_of(lambda s: synth.rmat(s, 11, 16_000), False))
 
@@ -364,7 +406,8 @@ def published(spark: SparkSession, rows: list[tuple]) -> DataFrame:
 
 
 def values(rows: list[tuple]) -> str:
-    return "(VALUES " + ", ".join(f"('{g}', {a}::DOUBLE, {b}::DOUBLE, {c}::DOUBLE)" for g, a, b, c in rows) + ") t(graph, low_link, other, partial)"
+    shown = lambda x: "NULL" if x is None else x
+    return "(VALUES " + ", ".join(f"('{g}', {a}::DOUBLE, {shown(b)}::DOUBLE, {c}::DOUBLE)" for g, a, b, c in rows) + ") t(graph, low_link, other, partial)"
 
 
 _RATIOS = ("round(low_link / partial, 6) AS over_low_link", "round(other / partial, 6) AS over_other")
@@ -386,7 +429,7 @@ add("memory_bound", lambda s, d: graph_of("trade_sparse")(s, d).ids().agg(F.coun
 def simulated(spark: SparkSession, d: str, graphs: tuple[str, ...], workers: tuple[int, ...], share: str = "partial") -> DataFrame:
     """One row of counters for each graph and number of workers; a graph is searched in one task."""
     fields = "explored long, find long, unite long, lock_wait long, cas_failed long, list_hop long, pick long, steps long, same_set_retry long"
-    schema = f"graph string, share string, workers int, vertices long, reexploration double, share_per_worker double, bytes_per_vertex double, {fields}"
+    schema = f"graph string, share string, workers int, vertices long, makespan long, reexploration double, share_per_worker double, bytes_per_vertex double, {fields}"
     kinds = [n.split()[0] for n in schema.split(", ")]
     runs = spark.createDataFrame([(p,) for p in workers], "p int")
     edges: DataFrame | None = None
@@ -409,9 +452,16 @@ def simulated(spark: SparkSession, d: str, graphs: tuple[str, ...], workers: tup
 
 
 _SIM_GRAPHS = ("basket_brand", "trade_sparse", "cust_part", "dialogue", "event_state")
-add("reexploration", lambda s, d: simulated(s, d, _SIM_GRAPHS, (1, 2, 4, 16, 64)).select("graph", "workers", "vertices", "reexploration", "share_per_worker"))
+_COUNTS = " UNION ALL ".join(
+    f"SELECT '{g}' AS graph, (SELECT count(*) FROM (SELECT src FROM ({BUILDER_SQL[g]}) UNION SELECT dst FROM ({BUILDER_SQL[g]}))) AS vertices" for g in _SIM_GRAPHS)
+# One worker that keeps unfinished components to itself explores each vertex once.
+add("reexploration_alone", lambda s, d: simulated(s, d, _SIM_GRAPHS, (1,), "completed").select(
+    "graph", "vertices", "explored", "reexploration", (F.col("bytes_per_vertex") >= 40).alias("records_held"),
+    (F.col("bytes_per_vertex") <= 8 * measures.memory_bound(F.lit(1), F.lit(1)) + 8).alias("within_bound")),
+    f"SELECT graph, vertices, vertices AS explored, 0.0::DOUBLE AS reexploration, true AS records_held, true AS within_bound FROM ({_COUNTS})")
+add("reexploration", lambda s, d: simulated(s, d, SHARED, (4, 64)).select("graph", "workers", "vertices", "reexploration", "share_per_worker"))
 add("reexploration_completed", lambda s, d: simulated(s, d, _SIM_GRAPHS, (1, 4, 16, 64), "completed").select("graph", "workers", "vertices", "reexploration", "share_per_worker"))
-add("bytes_per_vertex", lambda s, d: simulated(s, d, _SIM_GRAPHS, (1, 16, 64)).select("graph", "workers", "bytes_per_vertex", measures.memory_bound(F.col("vertices"), F.col("workers")).alias("bound_units")))
+add("bytes_per_vertex", lambda s, d: simulated(s, d, SHARED, (64,)).select("graph", "workers", "bytes_per_vertex", measures.memory_bound(F.col("vertices"), F.col("workers")).alias("bound_units")))
 add("memory_correlation", lambda s, d: measures.memory_reexploration_correlation(simulated(s, d, _SIM_GRAPHS, (16, 64))))
 add("operation_counts", lambda s, d: simulated(s, d, _SIM_GRAPHS, (1, 8, 64)))
 
@@ -464,10 +514,14 @@ def worker_sets(spark: SparkSession, d: str) -> DataFrame:
 
 
 def scalability(spark: SparkSession, d: str) -> DataFrame:
-    """Self-speed-up of simulated searches in time steps: all steps shared evenly among the workers."""
-    runs = simulated(spark, d, ("trade_sparse", "event_state"), (1, 2, 4, 8, 16, 32, 64))
-    runs = runs.select("graph", F.lit("shared_sim").alias("method"), "workers", (F.col("steps") / F.col("workers")).alias("seconds"))
-    return measures.self_speedup(runs, "shared_sim", ["graph"])
+    """Self-speed-up of simulated searches in time steps, those of the worker that has the most, for both ways of sharing."""
+    out: DataFrame | None = None
+    for share in ("partial", "completed"):
+        runs = simulated(spark, d, ("trade_sparse", "basket_brand", "event_state", "dialogue"), (1, 2, 4, 8, 16, 32, 64), share)
+        runs = runs.select("graph", F.lit(share).alias("method"), "workers", F.col("makespan").alias("seconds"))
+        own = measures.self_speedup(runs, share, ["graph"]).withColumn("share", F.lit(share))
+        out = own if out is None else out.unionByName(own)
+    return out
 
 
 add("node_records", node_records)
@@ -476,6 +530,22 @@ add("scalability", scalability)
 add("method_agreement", agreement, "SELECT 0 AS mismatches, 6 AS methods")
 
 
+def agreement_all(spark: SparkSession, d: str) -> DataFrame:
+    """Disagreements of all methods, and of the rounds under three seeds, with low-link search on a graph of few vertices."""
+    graph = graph_of("nation_trade")(spark, d)
+    base = pinned(scc(graph, "low_link").components, "base")
+    runs = [("shared_partial", {"cfg": replace(ROUNDS, seed=seed)}) for seed in (1, 2, 3)]
+    runs += [(m, {}) for m in ("set_based", "completed_share", "shared_sim", "forward_backward", "fb_regions", "colouring", "closure")]
+    out: DataFrame | None = None
+    for name, options in runs:
+        row = measures.disagreement(base, scc(graph, name, **options).components).select("alone", "split")
+        out = row if out is None else out.unionByName(row)
+    return out.agg(F.sum(F.col("alone") + F.col("split")).alias("mismatches"), F.count(F.lit(1)).alias("runs"))
+
+
+add("method_agreement_all", agreement_all, "SELECT 0 AS mismatches, 10 AS runs")
+
+
 def timed_runs(spark: SparkSession, d: str) -> DataFrame:
     """Seconds of three methods, five runs each, on one graph: the table that measures work on."""
     graph = graph_of("trade_sparse")(spark, d)
@@ -488,6 +558,24 @@ def timed_runs(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "graph string, mode string, method string, run int, seconds double")
 
 
+def own_speedups(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds of four methods on graphs of these tables, and the main method's speed-up over the others."""
+    rows = []
+    for name in ("dialogue", "basket_brand"):
+        graph = graph_of(name)(spark, d)
+        for method, cfg in (("low_link", None), ("completed_share", None), ("fb_regions", None), ("shared_partial", ROUNDS)):
+            began = time.perf_counter()
+            scc(graph, method, cfg).components.count()
+            rows.append((name, "offline", method, time.perf_counter() - began))
+    runs = spark.createDataFrame(rows, "graph string, mode string, method string, seconds double")
+    out: DataFrame | None = None
+    for base in ("low_link", "completed_share", "fb_regions"):
+        own = measures.speedup(runs, base, "shared_partial", ["graph", "mode"]).withColumn("over", F.lit(base))
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+add("speedup_own", own_speedups)
 add("time_mean_ci", lambda s, d: measures.mean_ci(timed_runs(s, d), ["graph", "mode", "method"]))
 add("time_spread", lambda s, d: measures.spread(timed_runs(s, d), ["graph", "mode", "method"]))
 
@@ -538,13 +626,52 @@ def incremental(spark: SparkSession, d: str) -> DataFrame:
     return state.labels()
 
 
+def replayed(rows: DataFrame, build: Callable[[DataFrame], DataFrame], files: int = 4) -> DataFrame:
+    """`build` as a streaming query over `rows`, which arrive in files, one a batch; its last complete result."""
+    spark = rows.sparkSession
+    home = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    rows.repartitionByRange(files, *rows.columns).write.parquet(f"{home}/in")
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{home}/in")
+    results: dict[int, DataFrame] = {}
+
+    def keep(df: DataFrame, number: int) -> None:
+        results[number] = pinned(df, "window")
+
+    query = build(stream).writeStream.outputMode("complete").foreachBatch(keep)
+    query.option("checkpointLocation", f"{home}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return results[max(results)] if results else build(rows)
+
+
+def timed(df: DataFrame, *columns: str) -> DataFrame:
+    """Window bounds as stored rows have them, without a zone."""
+    return df.withColumns({c: F.col(c).cast("timestamp_ntz") for c in columns})
+
+
+def stamped_hops(spark: SparkSession, d: str) -> DataFrame:
+    return daily_hops(spark, d).select(F.col("ts").cast("timestamp").alias("ts"), "src", "dst").where("dst is not null")
+
+
+def tumbling(spark: SparkSession, d: str) -> DataFrame:
+    edges = replayed(stamped_hops(spark, d), lambda df: stream_edges.windowed_edges(df, "ts", "1 day"))
+    return scc_grouped(timed(edges, "window_start").select("window_start", "src", "dst"), ["window_start"])
+
+
+def sliding(spark: SparkSession, d: str) -> DataFrame:
+    return timed(replayed(stamped_hops(spark, d), lambda df: stream_edges.windowed_edges(df, "ts", "2 days", "1 day")), "window_start")
+
+
+def sessions(spark: SparkSession, d: str) -> DataFrame:
+    rows = table(spark, d, "events").select(F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_id")
+    return timed(replayed(rows, lambda df: stream_edges.session_chains(df, "ts", "user_id", "2 hours")), "session_start", "session_end")
+
+
 add("stream_incremental_final", incremental, scc_sql(BUILDER_SQL["user_hop"]))
-add("stream_tumbling_scc", lambda s, d: stream_edges.window_components(daily_hops(s, d), "ts", "1 day"),
+add("stream_tumbling_scc", tumbling,
     grouped_scc_sql(f"SELECT day AS window_start, src, dst FROM ({_DAILY}) WHERE dst IS NOT NULL", "window_start"))
-add("stream_sliding_edges", lambda s, d: stream_edges.windowed_edges(daily_hops(s, d), "ts", "2 days", "1 day"), f"""
+add("stream_sliding_edges", sliding, f"""
     SELECT window_start, src, dst, count(*) AS n FROM (SELECT unnest([day, day - INTERVAL 1 DAY]) AS window_start, src, dst
     FROM ({_DAILY}) WHERE dst IS NOT NULL) GROUP BY 1, 2, 3""")
-add("stream_session_chains", lambda s, d: stream_edges.session_chains(table(s, d, "events"), "ts", "user_id", "2 hours"), """
+add("stream_session_chains", sessions, """
     WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 2 HOUR THEN 0 ELSE 1 END AS fresh FROM events),
     h AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS part FROM g)
     SELECT user_id, min(ts) AS session_start, max(ts) + INTERVAL 2 HOUR AS session_end, count(*) AS events FROM h GROUP BY user_id, part""")
@@ -554,8 +681,9 @@ def late_edges(spark: SparkSession, d: str) -> DataFrame:
     """Events replayed in three files; the last holds rows of the second day that come far too late."""
     home = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
     rows = table(spark, d, "events").select(F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("src"), F.col("user_id").alias("dst"), "event_id")
-    held = (F.to_date("ts") == F.lit("2024-01-02")) & (F.col("event_id") % 7 == 0)
-    early = F.to_date("ts") < F.lit("2024-01-11")
+    first = rows.agg(F.to_date(F.min("ts"))).first()[0]
+    held = (F.to_date("ts") == F.date_add(F.lit(first), 1)) & (F.col("event_id") % 7 == 0)
+    early = F.to_date("ts") < F.date_add(F.lit(first), 10)
     for n, part in enumerate((~held & early, ~held & ~early, held)):
         rows.where(part).coalesce(1).write.mode("append").parquet(f"{home}/in")
         time.sleep(1.1 if n < 2 else 0)  # files are taken in the order of their times
@@ -569,7 +697,7 @@ def late_edges(spark: SparkSession, d: str) -> DataFrame:
 
 add("stream_late_edges", late_edges, """
     SELECT date_trunc('day', ts)::TIMESTAMP AS window_start, count(*) AS n FROM events
-    WHERE NOT (ts::DATE = DATE '2024-01-02' AND event_id % 7 = 0)
+    WHERE NOT (ts::DATE = (SELECT min(ts)::DATE + 1 FROM events) AND event_id % 7 = 0)
       AND date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 DAY FROM events) GROUP BY 1""")
 
 

@@ -8,7 +8,8 @@ import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -34,7 +35,51 @@ def pinned(df: DataFrame, tag: str = "table") -> DataFrame:
     """
     path = f"{shared_dir(df.sparkSession)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    held = df.sparkSession.read.schema(df.schema).parquet(path)
+    held._pinned = [path]
+    return held
+
+
+def counted(df: DataFrame, tag: str = "table") -> tuple[DataFrame, int]:
+    """A pinned table and its number of rows, which is observed while it is written."""
+    seen = Observation()
+    held = pinned(df.observe(seen, F.count(F.lit(1)).alias("rows")), tag)
+    return held, int(seen.get.get("rows", 0))
+
+
+class Grown:
+    """A table that grows by whole parts: what is there is not written again with every part.
+
+    Once there are many parts, all but the largest are joined into one, so a table of n rows that
+    grew in k steps is written O(k / PARTS) times at most and never held by the driver.
+    """
+
+    PARTS = 12
+
+    def __init__(self, first: DataFrame, tag: str = "grown"):
+        self.tag, self.parts = tag, []
+        self.last, self.written = first, 0
+        self.add(first)
+
+    def add(self, part: DataFrame) -> int:
+        """Append rows; `last` then holds them alone. Returns their number."""
+        self.last, n = counted(part, self.tag)
+        self.written += n
+        if n or not self.parts:
+            self.parts.append((n, self.last))
+        if len(self.parts) > self.PARTS:
+            self.parts.sort(key=lambda p: -p[0])
+            joined, size = counted(self.union(self.parts[1:]), self.tag)
+            self.written += size
+            self.parts = [self.parts[0], (size, joined)]
+        return n
+
+    @staticmethod
+    def union(parts: list[tuple[int, DataFrame]]) -> DataFrame:
+        return parts[0][1].sparkSession.read.schema(parts[0][1].schema).parquet(*[f for _, p in parts for f in p._pinned])
+
+    def all(self) -> DataFrame:
+        return self.union(self.parts)
 
 
 _shipped: set[str] = set()

@@ -66,7 +66,8 @@ def cycle2_tree(spark: SparkSession, x: int, y: int) -> DataFrame:
 
 
 def line2_cycle2(spark: SparkSession, x: int, y: int) -> DataFrame:
-    return product(spark, [("line", x), ("line", x), ("cycle", y), ("cycle", y)])
+    """Cycles count first, so the states of one component have neighbouring numbers."""
+    return product(spark, [("cycle", y), ("cycle", y), ("line", x), ("line", x)])
 
 
 def cycle2_tree_profile(x: int, y: int) -> dict[str, int]:

@@ -135,12 +135,19 @@ def key_map(spark, d: str) -> DataFrame:
     return edges_of(part, F.col("p_partkey"), F.pmod(F.col("p_partkey") * 7 + F.col("p_size"), F.lit(max(1, n))))
 
 
-def knn(spark, d: str, k: int = 3, blocks: int = 8) -> DataFrame:
-    """Each vector's k most cosine-similar others, exactly: every block of queries meets every block of rows."""
-    rows = table(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("v")).where("v is not null")
-    part = F.pmod(F.xxhash64("vec_id"), F.lit(blocks))
-    stored = rows.withColumn("b", part)
-    asked = rows.withColumn("b", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
+def knn(spark, d: str, k: int = 3, block: int = 1024) -> DataFrame:
+    """Each vector's k most cosine-similar others, exactly: every block of queries meets every block of rows.
+
+    Blocks hold about `block` vectors, so a task's memory doesn't follow the table. Null and zero
+    vectors and those with a part that is no finite number are no vertices.
+    """
+    rows = table(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))
+    fine = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < 1.7e308)) & F.exists("v", lambda x: x != 0)
+    rows = rows.where(fine)
+    blocks = max(1, -(-rows.count() // block))
+    part, every = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))
+    stored = rows.withColumn("b", part).withColumn("q", every)
+    asked = rows.withColumn("q", part).withColumn("b", every)
 
     def nearest(group: pd.DataFrame, block: pd.DataFrame) -> pd.DataFrame:
         if not len(group) or not len(block):
@@ -154,7 +161,7 @@ def knn(spark, d: str, k: int = 3, blocks: int = 8) -> DataFrame:
             out += [(query, int(ids[i]), float(row[i])) for i in best]
         return pd.DataFrame(out, columns=["src", "dst", "s"])
 
-    near = asked.groupBy("b").cogroup(stored.groupBy("b")).applyInPandas(nearest, "src long, dst long, s double")
+    near = asked.groupBy("q", "b").cogroup(stored.groupBy("q", "b")).applyInPandas(nearest, "src long, dst long, s double")
     rank = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("s"), "dst"))
     return near.withColumn("n", rank).where(F.col("n") <= k).select("src", "dst")
 

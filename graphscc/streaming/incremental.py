@@ -2,8 +2,9 @@
 
 Each micro-batch works on the graph contracted so far: new edges are relabelled, the
 contracted edges joined to them are decomposed, and the merges are appended. Nothing is final,
-since a later edge may close a new cycle. State is a pair of tables per batch, so a restart
-goes on from the last committed one, and a repeated batch gives the same tables.
+since a later edge may close a new cycle. State is a pair of tables per batch and, once both are
+written, a commit that names them, all in the folder; a new object on the same folder goes on
+from the last commit, and a batch that was committed already changes nothing.
 """
 
 from __future__ import annotations
@@ -11,6 +12,7 @@ from __future__ import annotations
 import uuid
 from dataclasses import dataclass, field
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -21,6 +23,8 @@ from graphscc.plans.phases import contract
 from graphscc.plans.scc import scc
 from graphscc.session import shared_dir
 
+COMMIT = "number long, version string"
+
 
 @dataclass
 class IncrementalScc:
@@ -34,6 +38,20 @@ class IncrementalScc:
 
     def __post_init__(self) -> None:
         self.folder = self.folder or f"{shared_dir(self.spark)}/incremental-{uuid.uuid4().hex}"
+        last = self.committed()
+        if last is not None:
+            self.done, self.version = last
+
+    def committed(self) -> tuple[int, str] | None:
+        """Number and folder of the last batch that was committed, if any."""
+        try:
+            commits = self.spark.read.schema(COMMIT).parquet(f"{self.folder}/commits/*")
+            last = commits.orderBy(F.desc("number")).first()
+        except AnalysisException as error:
+            if error.getCondition() != "PATH_NOT_FOUND":
+                raise
+            return None
+        return (last["number"], last["version"]) if last else None
 
     def labels(self) -> DataFrame:
         if self.version is None:
@@ -64,6 +82,7 @@ class IncrementalScc:
         renamed = every.join(far, "component", "left").select("vertex", F.coalesce("far", "component").alias("component"))
         renamed.write.parquet(f"{to}/labels")
         contract(now, stars).write.parquet(f"{to}/edges")
+        self.spark.createDataFrame([(number, to)], COMMIT).coalesce(1).write.mode("overwrite").parquet(f"{self.folder}/commits/{number}")
         self.version, self.done = to, number
 
     def start(self, stream: DataFrame, checkpoint: str, **trigger) -> StreamingQuery:

@@ -16,7 +16,7 @@ from graphscc.operators.undirected import star_components
 from graphscc.plans.scc import scc, scc_grouped
 from graphscc.session import pinned
 
-ROUNDS = SccConfig(finish_edges=0, worker_edges=40)
+ROUNDS = SccConfig(worker_edges=40)
 
 
 def edges_of(spark, pairs, kind="long"):
@@ -33,7 +33,8 @@ def random_pairs(n, m, seed):
 
 
 CONFIGS = {
-    "finish": SccConfig(),
+    "finish": SccConfig(finish_edges=2_000_000),
+    "default": SccConfig(),
     "rounds": ROUNDS,
     "walks": replace(ROUNDS, local_workers=False),
     "closure": replace(ROUNDS, local_workers=False, random_walks=False),
