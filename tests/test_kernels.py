@@ -9,6 +9,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from graphscc.kernels.arrays import Adjacency, least_member
+from graphscc.kernels.block import peeled, settle
 from graphscc.kernels.iterable_uf import BUSY, DEAD, DONE, Claim, IterableUF, at_once
 from graphscc.kernels.low_link import low_link, low_link_search
 from graphscc.kernels.set_based import set_based
@@ -192,3 +193,65 @@ def test_counters():
     dump = IterableUF(2)
     at_once(dump.claim(1, 5))
     assert dump.dump()[1]["workers"] == [5]
+
+
+def test_blocks_settle_only_what_they_can_know():
+    """Merges stay inside components, dead sets are whole components, whole blocks are decomposed."""
+    for seed in range(150):
+        rng = random.Random(seed)
+        n = rng.randrange(3, 40)
+        edges = np.array([(a, b) for a, b in ((rng.randrange(n), rng.randrange(n)) for _ in range(rng.randrange(2, 70))) if a != b])
+        if not len(edges):
+            continue
+        graph = Adjacency(edges[:, 0], edges[:, 1])
+        component = dict(zip(graph.keys.tolist(), low_link(graph)))
+        sizes = {c: list(component.values()).count(c) for c in component.values()}
+        at = edges.T.ravel()
+        tail = np.arange(len(at)) < len(edges)
+        here = (at >= rng.randrange(n // 2)) & (at <= rng.randrange(n // 2, n + 1))
+        if not here.any():
+            continue
+        both = np.concatenate([edges, edges])[here]
+        found = settle(both[:, 0], both[:, 1], at[here], tail[here])
+        sets = {}
+        for v, root in zip(found.node.tolist(), found.root.tolist()):
+            assert component[v] == component[root]
+            assert at[here].min() < v < at[here].max()
+            sets.setdefault(root, {root}).add(v)
+        for root, dead in zip(found.root.tolist(), found.dead.tolist()):
+            assert not dead or len(sets[root]) == sizes[component[root]]
+        found = settle(edges[:, 0], edges[:, 1])
+        assert found.dead.all() and len(found.node) == graph.n
+        named = dict(zip(found.node.tolist(), found.root.tolist()))
+        assert len({(component[v], named[v]) for v in named}) == len(set(component.values())) == len(set(named.values()))
+
+
+def test_long_chains_and_wide_levels_are_peeled():
+    line = np.arange(5000)
+    own = np.ones(5001, dtype=bool)
+    assert peeled(line, line + 1, own).all()
+    own[2500] = False
+    assert peeled(line, line + 1, own).sum() == 2500
+    star = np.zeros(500, dtype=np.int64)
+    assert peeled(star, np.arange(1, 501), np.ones(501, dtype=bool)).all()
+
+
+def test_pending_edges_are_those_of_unfinished_sets():
+    for seed in range(30):
+        rng = random.Random(seed)
+        pairs = np.array([(rng.randrange(15), rng.randrange(15)) for _ in range(30)])
+        graph = Adjacency(pairs[:, 0], pairs[:, 1])
+        run = set_based(graph, store="edges")
+        assert run.labels == set_based(graph).labels
+        assert max(len(graph.post(v)) for v in range(graph.n)) <= run.pending_edges <= graph.m
+    ring = Adjacency(np.arange(6), (np.arange(6) + 1) % 6)
+    assert set_based(ring, store="edges").pending_edges == 6
+    assert set_based(Adjacency(np.arange(6), np.arange(1, 7)), store="edges").pending_edges == 6
+
+
+def test_makespan_is_the_longest_worker():
+    edges = {v: [(v + 1) % 30, (v * 7) % 30] for v in range(30)}
+    for workers in (1, 4):
+        result = shared_sim(edges.__getitem__, range(30), workers)
+        assert len(result.worker_steps) == workers and sum(result.worker_steps) == result.count["steps"]
+        assert result.row()["makespan"] == max(result.worker_steps)

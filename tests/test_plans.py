@@ -7,14 +7,20 @@ from dataclasses import replace
 import pytest
 from pyspark.sql import functions as F
 
+from graphscc import session
 from graphscc.config import SccConfig
 from graphscc.functions import ids
 from graphscc.functions.measures import disagreement
 from graphscc.model import Graph, GraphSchemaError
 from graphscc.operators import derive
+from graphscc.operators.explore import explore
+from graphscc.operators.successors import PredicateSuccessors, TableSuccessors
 from graphscc.operators.undirected import star_components
+from graphscc.plans.phases import local_workers
 from graphscc.plans.scc import scc, scc_grouped
-from graphscc.session import pinned
+from graphscc.session import Grown, counted, pinned
+from graphscc.sources.tables import BUILDERS
+from graphscc.streaming.incremental import IncrementalScc
 
 ROUNDS = SccConfig(worker_edges=40)
 
@@ -151,3 +157,93 @@ def test_star_components(spark):
     pairs = [(i, i + 1) for i in range(60)] + [(100, 101), (103, 101), (5, 5), (None, 3)]
     found = dict(map(tuple, star_components(edges_of(spark, pairs), pinned).collect()))
     assert found == {**{i: 0 for i in range(61)}, 100: 100, 101: 100, 103: 100}
+
+
+def test_many_productive_rounds(spark):
+    """Without walks and pivots the blocks alone decompose the graph, round by round."""
+    pairs = random_pairs(300, 520, 5)
+    graph = Graph(edges_of(spark, [((a * 7919) % 1_000_003, (b * 7919) % 1_000_003) for a, b in pairs]))
+    cfg = SccConfig(finish_edges=0, least_blocks=4, random_walks=False, pivot_closure=False)
+    result = scc(graph, cfg=cfg)
+    productive = [r for r in result.rounds if r["merged"] + r["dead"]]
+    assert len(productive) >= 3 and result.rounds[0]["blocks"] >= 4 and sum(r["merged"] for r in productive[:-1]) > 0
+    assert [r["edges"] for r in result.rounds] == sorted((r["edges"] for r in result.rounds), reverse=True)
+    assert {r["vertex"]: r["component"] for r in result.components.collect()} == components(graph, "low_link")
+
+
+@pytest.mark.parametrize("name", ["basket", "doc_bigram"])
+def test_whole_table_graphs_in_rounds(spark, name):
+    graph = Graph(pinned(BUILDERS[name](spark, "/root/testdata/sf0.001"), name))
+    result = scc(graph, cfg=SccConfig(finish_edges=0))
+    assert result.rounds[0]["blocks"] == 16
+    assert tuple(disagreement(result.components, scc(graph, "low_link").components).first()) == (0, 0)
+
+
+def test_one_task_methods_refuse_what_is_too_large(spark):
+    graph = Graph(edges_of(spark, [(i, (i + 1) % 30) for i in range(30)]))
+    for method in ("low_link", "set_based", "completed_share"):
+        with pytest.raises(ValueError, match="task_edges"):
+            scc(graph, method, SccConfig(finish_edges=0, task_edges=10))
+
+
+def test_disjoint_pairs_take_one_round(spark):
+    graph = Graph(edges_of(spark, [e for i in range(0, 60, 2) for e in ((i, i + 1), (i + 1, i))]))
+    result = scc(graph, "fb_regions")
+    assert len(result.rounds) == 1
+    assert {r["vertex"]: r["component"] for r in result.components.collect()} == {v: v - v % 2 for v in range(60)}
+
+
+def test_weak_parts_become_regions(spark):
+    """Triangles have no pairs to trim: after one pivot all others go in one round."""
+    graph = Graph(edges_of(spark, [e for i in range(0, 30, 3) for e in ((i, i + 1), (i + 1, i + 2), (i + 2, i))]))
+    result = scc(graph, "fb_regions")
+    assert len(result.rounds) <= 3 and components(graph, "fb_regions") == {v: v - v % 3 for v in range(30)}
+
+
+def test_grown_tables_write_parts_once(spark):
+    rows = lambda a, b: spark.range(a, b)
+    table = Grown(rows(0, 1000), "grown")
+    assert [table.add(rows(1000 + i, 1001 + i)) for i in range(20)] == [1] * 20
+    assert table.add(rows(0, 0)) == 0 and table.last.count() == 0
+    assert table.all().count() == 1020 and len(table.parts) <= Grown.PARTS + 1
+    assert table.written < 1100  # the large part is never written again
+    assert counted(rows(0, 0))[1] == 0 and counted(rows(0, 7).where("id > 3"))[1] == 3
+
+
+def test_frontiers_are_what_exploration_writes(spark, monkeypatch):
+    written = []
+    monkeypatch.setattr(session, "counted", lambda df, tag="t", held=session.counted: (out := held(df, tag), written.append(out[1]))[0])
+    graph = edges_of(spark, [(i, i + 1) for i in range(8)])
+    found = explore(spark.createDataFrame([(0,)], "id long"), TableSuccessors(graph))
+    assert found.visited.count() == 9 and sum(written) == 9 and found.waves == 9
+
+
+def test_incremental_state_survives_a_restart(spark, tmp_path):
+    folder = str(tmp_path / "state")
+    first = IncrementalScc(spark, folder)
+    first.add(edges_of(spark, [(1, 2), (2, 3)]), 0)
+    again = IncrementalScc(spark, folder)
+    assert again.done == 0 and again.labels().count() == 3
+    again.add(edges_of(spark, [(9, 9)]), 0)  # repeated number: nothing changes
+    assert again.labels().count() == 3
+    again.add(edges_of(spark, [(3, 1)]), 1)
+    for state in (again, IncrementalScc(spark, folder)):
+        assert {r["vertex"]: r["component"] for r in state.labels().collect()} == {1: 1, 2: 1, 3: 1}
+    assert IncrementalScc(spark, str(tmp_path / "other")).labels().count() == 0
+
+
+def test_a_hub_does_not_fill_one_block(spark):
+    """Edges of one vertex are ranged over blocks by their other end."""
+    edges = edges_of(spark, [(0, i) for i in range(1, 2001)] + [(5, 0)])
+    laid = local_workers(edges, 8, None)._jdf.queryExecution().optimizedPlan().toString()
+    assert "RepartitionByExpression [at" in laid and "far" in laid
+    result = scc(Graph(edges), cfg=SccConfig(finish_edges=0, least_blocks=8))
+    assert result.components.where("component = 0").count() == 2
+
+
+def test_predicates_without_a_key_are_bounded(spark):
+    facts = spark.range(200).toDF("id")
+    near = F.col("d_id") == F.col("s_id") + 1
+    assert PredicateSuccessors(facts, near).of(facts).count() == 199
+    with pytest.raises(ValueError, match="pairs"):
+        PredicateSuccessors(facts, near, most=1000).of(facts)
