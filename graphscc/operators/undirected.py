@@ -4,15 +4,15 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 
-def fingerprint(edges: DataFrame) -> tuple[int, int]:
-    """Row count and order-free hash sum of an edge table with columns a and b."""
-    mark = F.xxhash64("a", "b").cast("decimal(38,0)")
-    row = edges.agg(F.count(F.lit(1)).alias("n"), F.sum(mark).alias("s")).first()
-    return int(row["n"]), int(row["s"] or 0)
+def marked(edges: DataFrame, pin: Callable[[DataFrame], DataFrame]) -> tuple[DataFrame, tuple[int, int]]:
+    """The pinned table, and its row count and order-free hash sum, which are observed while it is written."""
+    seen, mark = Observation(), F.xxhash64("a", "b").cast("decimal(38,0)")
+    held = pin(edges.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(mark).alias("s")))
+    return held, (int(seen.get.get("n", 0)), int(seen.get.get("s") or 0))
 
 
 def star_components(
@@ -22,13 +22,12 @@ def star_components(
 
     Each round first hangs larger neighbours onto the least neighbour of a node, then does the
     same downwards; both steps keep connectivity and the table ends as one star per component.
-    `pin` cuts the lineage after a round. Nulls and loops are ignored. The driver sees two
+    `pin` writes the table and so cuts the lineage after a round. Nulls and loops are ignored. The driver sees two
     numbers a round.
     """
     a, b = edges.columns[:2]
     now = edges.select(F.greatest(a, b).alias("a"), F.least(a, b).alias("b"))
-    now = pin(now.where("a is not null and b is not null and a <> b").distinct())
-    seen = fingerprint(now)
+    now, seen = marked(now.where("a is not null and b is not null and a <> b").distinct(), pin)
     for _ in range(max_rounds):
         if seen[0] == 0:
             break
@@ -38,8 +37,7 @@ def star_components(
         low = up.groupBy("a").agg(F.min("b").alias("m"))
         down = up.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         stars = low.select("a", F.col("m").alias("b")).unionByName(down)
-        now = pin(stars.distinct())
-        found = fingerprint(now)
+        now, found = marked(stars.distinct(), pin)
         if found == seen:
             break
         seen = found
