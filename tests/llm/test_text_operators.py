@@ -90,6 +90,19 @@ def plain_shingles(text, width=5):
     return {tuple(words[i : i + width]) for i in range(max(1, len(words) - width + 1))} if words else set()
 
 
+@pytest.mark.parametrize("size", [0, 1, 90, 6000])
+def test_sketches_never_overstate_the_difference(size):
+    rng = np.random.default_rng(size)
+    ours = np.unique(rng.integers(0, 2**64, size, dtype=np.uint64))
+    for shared in (0, size // 2, size * 9 // 10, size):
+        others = np.unique(np.concatenate((ours[:shared], rng.integers(0, 2**64, size - shared, dtype=np.uint64))))
+        x, y = jaccard.sketch(ours), jaccard.sketch(others)
+        least = int(np.bitwise_count((x ^ y).view(np.uint64)).sum())
+        assert len(x) * 64 == jaccard.PARITIES and least <= len(np.setxor1d(ours, others))
+        if size == 90 and shared == 45:
+            assert 9 * least > len(ours) + len(others)  # seen to be too different without the sets
+
+
 @pytest.mark.parametrize("few", [jaccard.FEW, 0])
 def test_near_stage_equals_brute_force_in_each_band(spark, monkeypatch, few):
     pipeline = importlib.import_module("corpus_pipeline")
