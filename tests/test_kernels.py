@@ -146,6 +146,28 @@ def test_no_busy_member_is_ever_lost(steps):
                 assert at_once(uf.pick(v)) in busy(v)
 
 
+@pytest.mark.parametrize("list_kind", ["single", "double"])
+def test_whole_operations_do_what_their_steps_do(list_kind):
+    rng = random.Random(8)
+    for _ in range(60):
+        a, b = IterableUF(12, list_kind=list_kind), IterableUF(12, list_kind=list_kind)
+        for _ in range(60):
+            name, v, w = rng.choice(["find", "same_set", "claim", "pick", "unite", "remove"]), rng.randrange(12), rng.randrange(12)
+            given = {"same_set": (v, w), "claim": (v, w), "unite": (v, w)}.get(name, (v,))
+            assert at_once(getattr(a, name)(*given)) == getattr(b, f"{name}_now")(*given)
+            assert (a.parent, a.next, a.workers, a.uf, a.member, a.reported, a.count) == (b.parent, b.next, b.workers, b.uf, b.member, b.reported, b.count)
+
+
+@pytest.mark.parametrize("options", [{}, {"atomicity": "step"}, {"share": "completed"}])
+def test_simulations_end_however_many_steps_they_need(options):
+    edges = [(2 * i, 2 * i + 1) for i in range(400)]
+    g = graph(edges, 800)
+    found = shared_sim(g.post, range(800), 16, 3, limit=1000, **options)
+    assert [found.component[v] for v in range(800)] == list(range(800)) and found.count["steps"] > 1000
+    assert found.reexploration < 0.5  # workers begin at different roots
+    assert found.count["steps"] < 10 * 800 * (3 if options.get("atomicity") else 1)  # and ask for no dead root again
+
+
 def test_marks_before_parent_is_caught():
     """With the wrong order of steps some schedule loses a worker's mark and a component falls apart."""
     rng, caught = random.Random(4), False
