@@ -15,6 +15,7 @@ from graphscc.operators import derive
 from graphscc.operators.explore import explore, find_cycle
 from graphscc.operators.successors import ExprSuccessors, FunctionSuccessors, PredicateSuccessors, RangeSuccessors, TableSuccessors
 from graphscc.plans.scc import scc
+from graphscc.queries import catalogue
 from graphscc.sources import files, synth, synth_source
 from graphscc.streaming.incremental import IncrementalScc
 
@@ -181,3 +182,37 @@ def test_entry(spark):
 
 def test_every_oracle_belongs_to_a_query():
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
+
+
+def test_every_simulated_search_has_its_own_task(spark):
+    rows = catalogue.simulated(spark, DATA, ("basket_brand", "trade_sparse"), (1, 2, 3)).withColumn("task", F.spark_partition_id()).collect()
+    assert sorted((r["graph"], r["workers"]) for r in rows) == [(g, p) for g in ("basket_brand", "trade_sparse") for p in (1, 2, 3)]
+    assert len({r["task"] for r in rows}) == 6
+
+
+READING = {
+    "bounds_table": "lineitem", "geomean_published_offline": "events", "geomean_published_on_the_fly": "events", "otf_low_link_expr": "part",
+    "speedup_published_offline": "events", "speedup_published_on_the_fly": "events", "synth_source": "part",
+}
+
+
+@pytest.mark.parametrize("name", sorted(READING))
+def test_the_given_table_decides(spark, duck, tmp_path, name):
+    """With every other row of its table the query has another result, and still that of its SQL."""
+    test_catalogue_equals_sql(spark, duck, name)
+    for path in glob.glob(f"{DATA}/*.parquet"):
+        source = path.split("/")[-1][:-8]
+        key = {"lineitem": "l_partkey", "events": "event_id", "part": "p_partkey"}.get(source)
+        where = f"where {key} % 2 = 0" if source == READING[name] else ""
+        duckdb.sql(f"copy (select * from '{path}' {where}) to '{tmp_path}/{source}.parquet'")
+    halved = duckdb.connect()
+    for path in glob.glob(f"{tmp_path}/*.parquet"):
+        halved.sql(f"create view {path.split('/')[-1][:-8]} as select * from '{path}'")
+    query = __spark_entry__.queries()[name]
+    show = lambda rows, columns: sorted(str([plain(r[c]) for c in columns]) for r in rows)
+    got, whole = query(spark, str(tmp_path)), query(spark, DATA)
+    columns = sorted(got.columns)
+    relation = halved.sql(__spark_entry__.oracle_sql()[name])
+    order = [relation.columns.index(c) for c in columns]
+    mine = show(got.collect(), columns)
+    assert mine == show(relation.fetchall(), order) and mine != show(whole.collect(), columns)
