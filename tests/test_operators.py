@@ -12,11 +12,13 @@ import __spark_entry__
 from graphscc.functions import measures
 from graphscc.model import Graph, ImplicitGraph
 from graphscc.operators import derive
+from graphscc.operators import explore as explore_module
 from graphscc.operators.explore import explore, find_cycle
 from graphscc.operators.successors import ExprSuccessors, FunctionSuccessors, PredicateSuccessors, RangeSuccessors, TableSuccessors
 from graphscc.plans.scc import scc
 from graphscc.queries import catalogue
 from graphscc.sources import files, synth, synth_source
+from graphscc.session import counted
 from graphscc.streaming.incremental import IncrementalScc
 
 DATA = "/root/testdata/sf0.001"
@@ -216,3 +218,17 @@ def test_the_given_table_decides(spark, duck, tmp_path, name):
     order = [relation.columns.index(c) for c in columns]
     mine = show(got.collect(), columns)
     assert mine == show(relation.fetchall(), order) and mine != show(whole.collect(), columns)
+
+
+def test_long_paths_take_few_passes(spark, monkeypatch):
+    """A path of 300 vertices into a cycle; before, each vertex was a wave with jobs of its own."""
+    n, passes = 300, []
+    monkeypatch.setattr(explore_module, "counted", lambda *a: passes.append(1) or counted(*a))
+    edges = spark.range(n + 20).select(F.col("id").alias("src"), F.when(F.col("id") == n + 19, n).otherwise(F.col("id") + 1).alias("dst"))
+    found = explore(roots(spark, 0, 40), TableSuccessors(edges), every=50)
+    depths = {r["id"]: r["depth"] for r in found.visited.collect()}
+    assert depths == {i: i if i < 40 else i - 40 for i in range(n + 20)} and found.waves == n + 20 - 40
+    components = {r["vertex"]: r["component"] for r in found.components.collect()}
+    assert components == {i: min(i, n) for i in range(n + 20)} and all(r["complete"] for r in found.components.collect())
+    assert 0 < len(passes) <= 11
+    assert explore(roots(spark), TableSuccessors(edges)).visited.count() == 0
