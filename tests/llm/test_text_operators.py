@@ -138,6 +138,21 @@ def test_near_stage_equals_brute_force_in_each_band(spark, monkeypatch, few):
         assert sorted(r["doc_id"] for r in kept.collect()) == sorted(set(root))
 
 
+def test_near_stage_links_by_the_trie_join(spark, monkeypatch):
+    """With no band at all, sets within the trie's bits are linked, if their whole sets are alike."""
+    rng = random.Random(3)
+    base = [f"w{rng.randrange(5000)}" for _ in range(400)]
+    texts = [" ".join(base), " ".join(base[:-1] + ["x"]), " ".join(base[1:]), " ".join(f"v{i}" for i in range(300))]
+    prints = [jaccard.majority(jaccard.shingles(t.encode(), 5)) & (2**64 - 1) for t in texts]
+    assert all((prints[0] ^ p).bit_count() <= jaccard.BUDGET for p in prints[1:3])
+    assert jaccard.majority(jaccard.shingles(b"", 5)) == 0
+    met = []
+    monkeypatch.setattr(jaccard, "linked", lambda fps, budget: met.append(budget) or simhash.linked(fps, budget))
+    monkeypatch.setattr(jaccard, "band_keys", lambda found: [])
+    got = {r["doc_id"]: r["component_id"] for r in jaccard.near_sets(docs_of(spark, texts)).collect()}
+    assert got == {0: 0, 1: 0, 2: 0, 3: 3} and met == [jaccard.BUDGET]
+
+
 @settings(max_examples=40, deadline=None)
 @given(st.integers(0, 10**6), st.sampled_from([1, 3, 4, 6]))
 def test_trie_join_equals_all_pairs(seed, budget):
