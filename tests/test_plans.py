@@ -171,6 +171,17 @@ def test_many_productive_rounds(spark):
     assert {r["vertex"]: r["component"] for r in result.components.collect()} == components(graph, "low_link")
 
 
+def test_single_successors_end_after_one_round(spark):
+    """Long paths before cycles, cycles and dead ends of single successors need no peeling round by round."""
+    rng = random.Random(4)
+    pairs = [(v, rng.randrange(1500)) for v in range(1400)] + [(2000 + i, 2001 + i) for i in range(300)] + [(2300, 2180)]
+    pairs += [(3000 + 7 * i % 50, 3000 + 7 * (i + 1) % 50) for i in range(50)] + [(4000, 3000)]
+    graph = Graph(edges_of(spark, pairs))
+    result = scc(graph, cfg=SccConfig(finish_edges=0))
+    assert len(result.rounds) == 1 and result.rounds[0]["blocks"] == 16
+    assert {r["vertex"]: r["component"] for r in result.components.collect()} == components(graph, "low_link")
+
+
 @pytest.mark.parametrize("name", ["basket", "doc_bigram"])
 def test_whole_table_graphs_in_rounds(spark, name):
     graph = Graph(pinned(BUILDERS[name](spark, "/root/testdata/sf0.001"), name))
