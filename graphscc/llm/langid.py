@@ -18,7 +18,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphscc.llm.common import bounded_sample, held_out, pinned, table
+from graphscc.llm.common import bounded_sample, held_out, lean, pinned, table
 
 TRAINED = 3000  # documents that training reads, at most
 LEARNT = 900_000  # words after which training takes no further document
@@ -262,7 +262,7 @@ def fit(docs: DataFrame, rows: int = TRAINED, key: str = "doc_id", most: int = L
             columns = [batch.column(0), pa.array(map(len, words), pa.int64()), pa.array(map(" ".join, words), pa.string()), batch.column(2)]
             yield pa.RecordBatch.from_arrays(columns, ["mark", "n", "words", "lang"])
 
-    told = pinned(chosen.mapInArrow(split, "mark long, n long, words string, lang string"), "told")
+    told = pinned(chosen.mapInArrow(lean(split), "mark long, n long, words string, lang string"), "told")
     last, total = None, 0
     for row in told.select("mark", "n").orderBy("mark").collect():  # at most `rows`
         if total >= most:
@@ -323,7 +323,7 @@ def predicted(docs: DataFrame, model: Crf, key: str = "doc_id", text: str = "tex
             yield pa.RecordBatch.from_arrays(columns, [key, "lang_pred", "score"])
 
     schema = f"`{key}` {kind}, lang_pred string, score double"
-    return docs.select(F.col(key), F.col(text).alias("_text")).mapInArrow(run, schema)
+    return docs.select(F.col(key), F.col(text).alias("_text")).mapInArrow(lean(run), schema)
 
 
 def keep_language(docs: DataFrame, model: Crf, least: float = 0.35) -> DataFrame:
@@ -341,7 +341,7 @@ def keep_language(docs: DataFrame, model: Crf, least: float = 0.35) -> DataFrame
             found = [x for part in portions(batch.column(at).to_pylist()) for x in document_scores(crf, part)]
             yield batch.filter(pa.array([lang != UNKNOWN and s >= least for lang, s in found], pa.bool_()))
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(lean(run), schema)
 
 
 def op9_language_id(spark, sf_dir: str) -> DataFrame:

@@ -13,7 +13,6 @@ import os
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -23,7 +22,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
 from graphscc.llm.bpe import SURE, byte_letters, tokenizer_path
-from graphscc.llm.common import globally_ranked, pinned, table
+from graphscc.llm.common import globally_ranked, kept, lean, pinned, table
 
 LENGTH = 2048
 GRAIN = 8  # tokens in one length class
@@ -68,9 +67,8 @@ class ByteBpe:
         return np.array(ids, dtype="<u4").tobytes()
 
 
-@lru_cache(maxsize=2)
 def loaded(path: str) -> ByteBpe:
-    return ByteBpe(path)
+    return kept("packing", path, lambda: ByteBpe(path))
 
 
 def token_checks(docs: DataFrame, path: str, end: int, key: str, text: str, window: int) -> DataFrame:
@@ -91,7 +89,7 @@ def token_checks(docs: DataFrame, path: str, end: int, key: str, text: str, wind
             yield pa.RecordBatch.from_arrays(columns, [key, "doc_tokens", "checks"])
 
     slim = docs.select(F.col(key), F.col(text).alias("_text"))
-    return slim.mapInArrow(run, f"`{key}` {kind}, doc_tokens long, checks array<long>")
+    return slim.mapInArrow(lean(run, "packing"), f"`{key}` {kind}, doc_tokens long, checks array<long>")
 
 
 def pieces_of(tokens: DataFrame, window: int, key: str) -> DataFrame:

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphscc.llm.common import pinned, table
+from graphscc.llm.common import lean, pinned, table
 from graphscc.operators.undirected import star_components
 
 SEED = 42
@@ -66,7 +66,7 @@ def fingerprints(docs: DataFrame, width: int = 4, key: str = "doc_id", text: str
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps)], [key, "fp"])
 
     slim = docs.select(F.col(key), F.col(text).cast("binary").alias("_text"))
-    return slim.mapInArrow(run, f"`{key}` {kind}, fp long")
+    return slim.mapInArrow(lean(run), f"`{key}` {kind}, fp long")
 
 
 def splits(free: int, parts: int) -> list[int]:
@@ -201,7 +201,7 @@ def dealt(rows: DataFrame, budget: int, spare: int) -> DataFrame:
                     columns = [np.full(len(own), signed), own & signed, own]
                     yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["mask", "bucket", "fp"])
 
-    return rows.select("mask", "fp").mapInArrow(run, "mask long, bucket long, fp long")
+    return rows.select("mask", "fp").mapInArrow(lean(run), "mask long, bucket long, fp long")
 
 
 def linked(fps: DataFrame, budget: int, limit: int = BUCKET, spare: int | None = None) -> DataFrame:
@@ -222,7 +222,7 @@ def linked(fps: DataFrame, budget: int, limit: int = BUCKET, spare: int | None =
         pair = F.xxhash64("bucket", F.least("_own", "_other"), F.greatest("_own", "_other"))  # a collision only joins two buckets
         rows = known.select("mask", F.when(F.col("_parts") > 1, pair).otherwise(F.col("bucket")).alias("bucket"), "fp")
     laid = rows.repartition("mask", "bucket").sortWithinPartitions("mask", "bucket", "fp")
-    return laid.mapInArrow(lambda batches: bucket_stars(batches, budget, 4 * limit), "a long, b long")
+    return laid.mapInArrow(lean(lambda batches: bucket_stars(batches, budget, 4 * limit)), "a long, b long")
 
 
 def near_groups(

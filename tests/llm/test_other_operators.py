@@ -435,3 +435,42 @@ def test_pipeline_equals_its_stages(spark):
     packed = pipeline.run(spark, DATA)
     assert {r["doc_id"] for r in packed.select("doc_id").distinct().collect()} == kept
     assert pipeline.ORACLE_SQL is None
+
+
+def test_workers_let_go_of_what_other_tasks_kept(spark):
+    """A worker that goes on with other tasks holds no encoder of a packing task; before, it held one for good."""
+    import gc
+
+    import pyarrow as pa
+
+    from graphscc.llm import bpe, packing
+
+    docs = spark.createDataFrame([(i, f"text {i}", "en") for i in range(3)], "doc_id long, text string, lang string").coalesce(1)
+
+    def encoders(batches):
+        for _ in batches:
+            pass
+        yield pa.RecordBatch.from_arrays([pa.array([sum(type(o).__name__ == "ByteBpe" for o in gc.get_objects())])], ["n"])
+
+    packing.token_checks(docs, bpe.tokenizer_path("byte_bpe_50k.json"), 1, "doc_id", "text", 2048).collect()
+    for _ in range(10):  # idle workers take turns
+        quality.described(docs).collect()
+    assert [docs.select("doc_id").mapInArrow(encoders, "n long").first()["n"] for _ in range(10)] == [0] * 10
+
+
+def test_a_task_ends_with_its_own_things_only():
+    made = []
+    make = lambda: made.append(1) or made
+    assert common.kept("a", "x", make) is common.kept("a", "x", make) and made == [1]
+    assert list(common.lean(lambda batches: (b * 2 for b in batches), "a")(iter([1, 2]))) == [2, 4]
+    assert ("a", "x") in common._kept
+    assert list(common.lean(iter)(iter([3]))) == [3] and ("a", "x") not in common._kept
+
+
+def test_quality_judges_each_row_by_itself():
+    """Scores in runs of 1,024 rows are those of all rows at once, to the last bit."""
+    rng = np.random.default_rng(3)
+    rows = rng.random((2500, quality.WIDTH)).astype(np.float32)
+    model = quality.PuModel(rng.random(quality.WIDTH), 1 + rng.random(quality.WIDTH), rng.standard_normal(quality.WIDTH), 0.1, 0.5)
+    parts = np.concatenate([model.score(rows[at : at + 1024]) for at in range(0, len(rows), 1024)])
+    assert (parts == model.score(rows)).all()
