@@ -277,3 +277,25 @@ def test_makespan_is_the_longest_worker():
         result = shared_sim(edges.__getitem__, range(30), workers)
         assert len(result.worker_steps) == workers and sum(result.worker_steps) == result.count["steps"]
         assert result.row()["makespan"] == max(result.worker_steps)
+
+
+def test_packed_graph_and_dense_search_are_the_plain_ones():
+    """Blocks may come in any order; a tail's edges may be in several of them."""
+    import pyarrow as pa
+
+    from graphscc.kernels.packed import PackedAdjacency, pack
+
+    for seed in range(6):
+        dice = random.Random(seed)
+        edges = sorted({(dice.randrange(-90, 90) << 50, dice.randrange(-90, 90) << 50) for _ in range(400)} | {(5 << 50, i << 50) for i in range(700 * (seed % 2))})
+        src, dst = (np.array(c, dtype=np.int64) for c in zip(*edges))
+        plain = Adjacency(src, dst)
+        cut = [pa.RecordBatch.from_arrays([pa.array(src[i : i + 300]), pa.array(dst[i : i + 300])], ["src", "dst"]) for i in range(0, len(src), 300)]
+        blocks = [b.slice(i, 1) for b in pack(cut) for i in range(b.num_rows)]
+        dice.shuffle(blocks)
+        graph = PackedAdjacency(blocks)
+        assert (graph.n, graph.m) == (plain.n, plain.m) and all(plain.post(v) == graph.post(v).tolist() for v in range(plain.n))
+        for workers in (1, 8, 64, 70):
+            a = shared_sim(plain.post, range(plain.n), workers, seed)
+            b = shared_sim(graph.post, range(graph.n), workers, seed, dense=True)
+            assert a.row() == b.row() and [a.component[v] for v in range(plain.n)] == b.component.tolist()

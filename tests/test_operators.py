@@ -192,6 +192,22 @@ def test_every_simulated_search_has_its_own_task(spark):
     assert len({r["task"] for r in rows}) == 6
 
 
+def test_simulated_searches_get_packed_edges_and_drop_shuffles(spark, tmp_path, monkeypatch):
+    """What goes to the searches is blocks of at most 256 edges; the rows do not depend on partitions."""
+    dropped, held = [], catalogue.pinned
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    monkeypatch.setattr(catalogue, "pinned", lambda df, tag: (dropped.append(spark.conf.get(key)), held(df, tag))[1])
+    before, parts, rows = spark.conf.get(key, None), spark.conf.get("spark.sql.shuffle.partitions"), []
+    try:
+        for n in ("1", "7"):
+            spark.conf.set("spark.sql.shuffle.partitions", n)
+            rows.append({tuple(r) for r in catalogue.simulated(spark, DATA, ("basket_sparse", "nation_trade"), (4, 64)).collect()})
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", parts)
+    assert rows[0] == rows[1] and len(rows[0]) == 4
+    assert dropped == ["true"] * 4 and spark.conf.get(key, None) == before
+
+
 READING = {
     "bounds_table": "lineitem", "geomean_published_offline": "events", "geomean_published_on_the_fly": "events", "otf_low_link_expr": "part",
     "speedup_published_offline": "events", "speedup_published_on_the_fly": "events", "synth_source": "part",
